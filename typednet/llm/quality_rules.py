@@ -8,27 +8,34 @@ count for nothing; repeated rows are judged alike; extra columns are ignored.
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-# Patterns of the line rules.
+# Marks and phrases of the line rules.
 BLANK = r"[\x20\x09-\x0D]"
+BLANKS = "\x20\x09\x0a\x0b\x0c\x0d"
 WORD = r"[^\x20\x09-\x0D]"
 SYMBOL = r"[#*$%&|<>]"
-TERMINAL = r"[.!?:;…。！？\"'”’»)\]][\x20\x09-\x0D]*$"
-NAVIGATION = r"( [|»›>•·] [^\x20\x09-\x0D]+){2}|^[\x20\x09-\x0D]*(home|menu|next|previous|share|login|sign in|sign up|search)[\x20\x09-\x0D]*$"
-BOILERPLATE = r"(?i)cookie policy|privacy policy|terms of (use|service)|all rights reserved|enable javascript|lorem ipsum|subscribe to our|click here to"
+TERMINAL = [".", "!", "?", ":", ";", "…", "。", "！", "？", '"', "'", "”", "’", "»", ")", "]"]
+SEPARATORS = [" | ", " » ", " › ", " • ", " · "]
+MENU_WORDS = ["home", "menu", "next", "previous", "share", "login", "sign in", "sign up", "search"]
+BOILERPLATE = ["cookie policy", "privacy policy", "terms of use", "terms of service", "all rights reserved", "enable javascript", "lorem ipsum", "subscribe to our", "click here to"]
 
 MIN_WORDS = 10
 MAX_REPEAT_PCT = 20  # percent of words inside repeated windows
 WINDOW = 5
 MAX_LOST_PCT = 50  # percent of word characters that failing lines may hold
-MAX_LINE_SYMBOL_PCT = 10  # symbols per word character of a line, in percent
-LONG_LINE_WORDS = 12  # a shorter line needs no final punctuation: it may be a heading
+MAX_LINE_SYMBOL_PCT = 10  # symbols per character of a line, in percent
+LONG_LINE_CHARS = 80  # a line up to this long needs no final punctuation: it may be a heading
 
 
 def words_of(text: Column) -> Column:
-    return F.array_remove(F.split(F.coalesce(text, F.lit("")), BLANK + "+"), "")
+    """Blank-separated words; one plain character is split on much faster than a pattern."""
+    spaced = reduce(lambda t, x: F.replace(t, F.lit(x), F.lit(" ")), BLANKS[1:], F.coalesce(text, F.lit("")))
+    return F.array_remove(F.split(spaced, " "), "")
 
 
 def _let(value: Column, body) -> Column:
@@ -36,46 +43,53 @@ def _let(value: Column, body) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
-def repeat_words(words: Column, k: int = WINDOW) -> Column:
+def window_hashes(words: Column, k: int = WINDOW) -> Column:
+    hashes = F.transform(F.sequence(F.lit(0), F.size(words) - k), lambda i: F.xxhash64(*[F.get(words, i + j) for j in range(k)]))
+    return F.when(F.size(words) >= k, hashes).otherwise(F.expr("cast(array() as array<bigint>)"))
+
+
+def repeat_words(hashes: Column, k: int = WINDOW) -> Column:
     """Words inside k-word windows that stand in the text more than once, the first included."""
+    zero, width = F.lit(0).cast("long"), F.lit(k).cast("long")
 
-    def covered(sorted_at: Column) -> Column:
-        # positions of repeated windows, ascending: each covers k words, less what the next one covers again
-        steps = F.transform(
-            sorted_at,
-            lambda p, i: F.when(i + 1 < F.size(sorted_at), F.least(F.lit(k).cast("long"), F.get(sorted_at, i + 1) - p)).otherwise(F.lit(k).cast("long")),
-        )
-        return F.aggregate(steps, F.lit(0).cast("long"), lambda a, x: a + x)
+    def covered(at: Column) -> Column:
+        # places of repeated windows, ascending: each covers k words, less what the next one covers again
+        steps = F.transform(at, lambda p, i: F.least(width, F.coalesce(F.get(at, i + 1) - p, width)))
+        return F.aggregate(steps, zero, lambda a, x: a + x)
 
     def repeated(pairs: Column) -> Column:
-        hit = F.filter(pairs, lambda p, i: F.coalesce((i > 0) & (F.get(pairs, F.greatest(i - 1, F.lit(0)))["h"] == p["h"]), F.lit(False)) | F.coalesce(F.get(pairs, i + 1)["h"] == p["h"], F.lit(False)))
+        beside = lambda p, i: F.coalesce(F.get(pairs, i)["h"] == p["h"], F.lit(False))
+        hit = F.filter(pairs, lambda p, i: ((i > 0) & beside(p, F.greatest(i - 1, F.lit(0)))) | beside(p, i + 1))
         return _let(F.sort_array(F.transform(hit, lambda p: p["i"])), covered)
 
-    def from_hashes(h: Column) -> Column:
-        pairs = F.sort_array(F.transform(h, lambda x, i: F.struct(x.alias("h"), i.cast("long").alias("i"))))
-        return F.when(F.size(F.array_distinct(h)) == F.size(h), F.lit(0).cast("long")).otherwise(_let(pairs, repeated))
+    pairs = F.sort_array(F.transform(hashes, lambda x, i: F.struct(x.alias("h"), i.cast("long").alias("i"))))
+    return F.when(F.size(F.array_distinct(hashes)) == F.size(hashes), zero).otherwise(_let(pairs, repeated))
+
+
+def anyof(tests: list[Column]) -> Column:
+    return reduce(or_, tests)
+
+
+def open_end(core: Column) -> Column:
+    """A line without its final mark, unless it is short enough for a heading."""
+    return (F.length(core) > LONG_LINE_CHARS) & ~F.substring(core, -1, 1).isin(TERMINAL)
 
-    def from_words(w: Column) -> Column:
-        windows = F.transform(
-            F.sequence(F.lit(0), F.size(w) - k),
-            lambda i: F.xxhash64(*[F.get(w, i + j) for j in range(k)]),
-        )
-        return F.when(F.size(w) < k, F.lit(0).cast("long")).otherwise(_let(windows, from_hashes))
 
-    return _let(words, from_words)
+def suspicious(text: Column, low: Column, n_symbols: Column) -> Column:
+    """Can a rule other than the one on final marks remove any line of this text?"""
+    return (n_symbols > 0) | anyof([F.contains(text, F.lit(x)) for x in SEPARATORS]) | anyof([F.contains(low, F.lit(x)) for x in MENU_WORDS + BOILERPLATE])
 
 
 def line_fails(line: Column) -> Column:
     """True if one of the line rules removes the line. Lines without a word never fail."""
-    packed = F.regexp_replace(line, BLANK + "+", "")
-    symbols = F.length(line) - F.length(F.regexp_replace(line, SYMBOL, ""))
-    punctuation = ~line.rlike(TERMINAL) & (F.size(F.split(F.trim(line), BLANK + "+")) >= LONG_LINE_WORDS)
-    return (F.length(packed) > 0) & (
-        punctuation
-        | (symbols * 100 > F.length(packed) * MAX_LINE_SYMBOL_PCT)
-        | F.lower(line).rlike(NAVIGATION)
-        | line.rlike(BOILERPLATE)
-    )
+
+    def rules(x: Column) -> Column:
+        core, low = x["core"], x["low"]
+        symbols = (F.length(line) - F.length(F.regexp_replace(line, SYMBOL, ""))) * 100 > F.length(core) * MAX_LINE_SYMBOL_PCT
+        menu = anyof([F.length(line) - F.length(F.replace(line, F.lit(s))) >= 2 * len(s) for s in SEPARATORS]) | F.lower(core).isin(MENU_WORDS)
+        return (core != "") & (open_end(core) | symbols | menu | anyof([F.contains(low, F.lit(s)) for s in BOILERPLATE]))
+
+    return _let(F.struct(F.trim(line, F.lit(BLANKS)).alias("core"), F.lower(line).alias("low")), rules)
 
 
 def quality_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
@@ -84,39 +98,37 @@ def quality_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     Columns: id_col, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
     n_failed_lines, lost_chars, kept, clean_text, and those named in `keep`.
     """
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    base = docs.select(id_col, *keep, text.alias("__text"), words_of(F.col(text_col)).alias("__w"), F.split(text, "\n").alias("__lines"))
-    chars = lambda c: F.length(F.regexp_replace(c, BLANK + "+", "")).cast("long")
-
-    def measures(w: Column) -> Column:
-        return F.struct(
-            F.size(w).cast("long").alias("n_words"),
-            F.length(F.array_join(w, "")).cast("long").alias("word_chars"),
-            repeat_words(w).alias("n_repeat_words"),
-        )
-
-    def lines(all_lines: Column) -> Column:
-        with_word = F.filter(all_lines, lambda x: x.rlike(WORD))
-        good = F.filter(all_lines, lambda x: ~line_fails(x))
-        return F.struct(
-            _let(with_word, lambda x: (F.size(x) - F.size(F.array_distinct(x))).cast("long")).alias("n_dup_lines"),
-            (F.size(all_lines) - F.size(good)).cast("long").alias("n_failed_lines"),
-            F.array_join(good, "\n").alias("clean_text"),
-        )
-
-    out = base.select(
-        id_col,
-        *keep,
-        _let(F.col("__w"), measures).alias("m"),
-        (F.length("__text") - F.length(F.regexp_replace("__text", SYMBOL, ""))).cast("long").alias("n_symbols"),
-        _let(F.col("__lines"), lines).alias("l"),
+    # each step's columns are used more than once by the next, so the optimizer computes them once
+    rows = docs.select(id_col, *keep, F.coalesce(F.col(text_col), F.lit("")).alias("__t"))
+    rows = rows.select(
+        id_col, *keep, "__t", words_of(F.col("__t")).alias("__w"), F.split("__t", "\n").alias("__lines"),
+        F.lower("__t").alias("__low"), (F.length("__t") - F.length(F.regexp_replace("__t", SYMBOL, ""))).cast("long").alias("n_symbols"),
+    )
+    rows = rows.select(
+        id_col, *keep, "__t", "__lines", "n_symbols", F.size("__w").cast("long").alias("n_words"),
+        F.length(F.array_join("__w", "")).cast("long").alias("word_chars"), window_hashes(F.col("__w")).alias("__h"),
+        suspicious(F.col("__t"), F.col("__low"), F.col("n_symbols")).alias("__s"),
+    )
+    rows = rows.select(
+        id_col, *keep, "__t", "__lines", "n_symbols", "n_words", "word_chars", "__h", "__s",
+        F.when(F.col("__s"), F.filter("__lines", line_fails)).otherwise(F.filter("__lines", lambda x: open_end(F.trim(x, F.lit(BLANKS))))).alias("__bad"),
+    )
+    with_word = F.filter("__lines", lambda x: x.rlike(WORD))
+    none_bad = F.size("__bad") == 0
+    rows = rows.select(
+        id_col, *keep, "n_words", "word_chars", "n_symbols",
+        F.when(F.size(F.array_distinct("__lines")) == F.size("__lines"), F.lit(0).cast("long"))
+        .otherwise(_let(with_word, lambda x: (F.size(x) - F.size(F.array_distinct(x))).cast("long"))).alias("n_dup_lines"),
+        repeat_words(F.col("__h")).alias("n_repeat_words"),
+        F.size("__bad").cast("long").alias("n_failed_lines"),
+        F.when(none_bad, F.lit(0)).otherwise(F.length(F.regexp_replace(F.array_join("__bad", ""), BLANK + "+", ""))).cast("long").alias("lost_chars"),
+        F.when(none_bad, F.col("__t")).otherwise(F.array_join(F.filter("__lines", lambda x: ~line_fails(x)), "\n")).alias("clean_text"),
     )
-    out = out.select(
-        id_col, *keep, "m.n_words", "m.word_chars", "n_symbols", "l.n_dup_lines", "m.n_repeat_words",
-        ((F.col("m.n_words") < MIN_WORDS) | (F.col("m.n_repeat_words") * 100 > F.col("m.n_words") * MAX_REPEAT_PCT)).alias("base_failed"),
-        "l.n_failed_lines", (F.col("m.word_chars") - chars(F.col("l.clean_text"))).alias("lost_chars"), "l.clean_text",
+    failed = (F.col("n_words") < MIN_WORDS) | (F.col("n_repeat_words") * 100 > F.col("n_words") * MAX_REPEAT_PCT)
+    return rows.select(
+        id_col, *keep, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), "n_failed_lines", "lost_chars", "clean_text",
+        (~failed & (F.col("lost_chars") * 100 <= F.col("word_chars") * MAX_LOST_PCT)).alias("kept"),
     )
-    return out.withColumn("kept", ~F.col("base_failed") & (F.col("lost_chars") * 100 <= F.col("word_chars") * MAX_LOST_PCT))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -127,10 +139,13 @@ def query(spark, sf_dir: str) -> DataFrame:
     )
 
 
-_SQL_FAILS = rf"""(length(regexp_replace(x, '{BLANK}+', '', 'g')) > 0 and (
-    (not regexp_matches(x, '{TERMINAL.replace("'", "''")}') and len(regexp_split_to_array(trim(x), '{BLANK}+')) >= {LONG_LINE_WORDS})
-    or (length(x) - length(regexp_replace(x, '{SYMBOL}', '', 'g'))) * 100 > length(regexp_replace(x, '{BLANK}+', '', 'g')) * {MAX_LINE_SYMBOL_PCT}
-    or regexp_matches(lower(x), '{NAVIGATION}') or regexp_matches(x, '{BOILERPLATE}')))"""
+_q = lambda x: "'" + x.replace("'", "''") + "'"
+_CORE = f"trim(x, {_q(BLANKS)})"
+_SQL_FAILS = rf"""({_CORE} <> '' and (
+    (not ({" or ".join(f"ends_with({_CORE}, {_q(x)})" for x in TERMINAL)}) and length({_CORE}) > {LONG_LINE_CHARS})
+    or (length(x) - length(regexp_replace(x, '{SYMBOL}', '', 'g'))) * 100 > length({_CORE}) * {MAX_LINE_SYMBOL_PCT}
+    or {" or ".join(f"length(x) - length(replace(x, {_q(x)}, '')) >= {2 * len(x)}" for x in SEPARATORS)}
+    or lower({_CORE}) in ({", ".join(map(_q, MENU_WORDS))}) or {" or ".join(f"contains(lower(x), {_q(x)})" for x in BOILERPLATE)}))"""
 
 SQL = rf"""
 with d as (select doc_id, coalesce(text, '') as t from documents),

@@ -2,18 +2,22 @@
 
 from __future__ import annotations
 
-from . import chat_format, line_dedup, quality_rules, sharding, warc
+from . import chat_format, decontaminate, language_model, line_dedup, packing, quality_rules, sharding, warc
 
 QUERIES = {
     "op1_quality_rules": quality_rules.query,
+    "op2_ngram_trie": language_model.query,
     "op3_jump_sharding": sharding.query,
     "op4_warc_archives": warc.query,
     "op5_line_dedup": line_dedup.query,
+    "op6_decontamination": decontaminate.query,
     "op7_chat_format": chat_format.query,
+    "op10_packing": packing.query,
 }
 
 SQL = {
     "op1_quality_rules": quality_rules.SQL,
     "op5_line_dedup": line_dedup.SQL,
+    "op6_decontamination": decontaminate.SQL,
     "op7_chat_format": chat_format.SQL,
 }
