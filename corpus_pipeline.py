@@ -1,7 +1,73 @@
-"""From raw documents to packed training sequences: the operators of typednet.llm, one after another."""
-ORACLE_SQL = None
-STAGES = []
+"""From raw documents to packed training sequences: operators of typednet.llm, one after another.
 
+Each stage is written as Parquet in the shared folder and read again as the next one's documents. All
+stages but the last return the columns of documents. Rows without an id have no group to be judged
+by: they pass the near-duplicate and contamination stages only if their own text passes there.
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+* quality_rules: documents that the rules reject go; of the others the failing lines go.
+* line_dedup: lines that many documents of one source share go; emptied documents stay.
+* near_duplicates: five-word shingles, similarity 0.8; the smallest id of each group stays.
+* decontamination: documents with a window of a benchmark item go.
+* packing: pieces of 4096-token sequences.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from typednet import ship
+from typednet.llm import decontaminate, jaccard_join, line_dedup, packing, quality_rules
+from typednet.llm.common import materialise, table
+
+COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+
+
+def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    judged = quality_rules.quality_rules(docs, keep=("lang", "source")).where("kept")
+    return judged.select("doc_id", F.col("clean_text").alias("text"), "lang", "source", F.length("clean_text").cast("long").alias("n_chars"))
+
+
+def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    out = line_dedup.line_dedup(docs.select(*COLUMNS))
+    return out.withColumn("n_chars", F.length("text").cast("long")).select(*COLUMNS)
+
+
+def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
+    groups = jaccard_join.jaccard_groups(docs, k=5, num=80, den=100)
+    gone = groups.where("component_id <> doc_id").select("doc_id").distinct()
+    rows = docs.select(*COLUMNS)
+    return rows.join(gone, "doc_id", "left_anti").select(*COLUMNS)
+
+
+def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
+    hits = decontaminate.decontaminate(docs, table(spark, sf_dir, "benchmark")).where("contaminated")
+    gone = hits.select("doc_id").distinct()
+    return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
+
+
+def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
+    return packing.pack_documents(docs)
+
+
+STAGES = [
+    ("quality_rules", quality_stage),
+    ("line_dedup", line_stage),
+    ("near_duplicates", near_duplicate_stage),
+    ("decontamination", decontamination_stage),
+    ("packing", packing_stage),
+]
+
+ORACLE_SQL = None  # packing has no SQL form
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES:
+        docs = stage(spark, docs, sf_dir)
+        if name != STAGES[-1][0]:
+            docs = materialise(docs, f"pipeline-{name}")
+    return docs

@@ -157,6 +157,6 @@ def shingle_hashes(words: np.ndarray, at: np.ndarray, k: int):
     h = width.astype(np.uint64) * U64(0xA24BAED4963EE407)
     short = bool((width < k).any())
     for j in range(k):
-        part = mix64(words[np.minimum(first + j, max(len(words) - 1, 0))] + U64(j + 1) * _BASE) if len(first) else h
+        part = mix64(words[np.minimum(first + j, max(len(words) - 1, 0))] + U64((j + 1) * int(_BASE) % 2**64)) if len(first) else h
         h = h * U64(0x9FB21C651E98DF25) + (np.where(width > j, part, U64(0)) if short else part)
     return mix64(h), out_at

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import chat_format, decontaminate, language_model, line_dedup, packing, quality_rules, sharding, warc
+from . import chat_format, decontaminate, jaccard_join, language_model, line_dedup, packing, quality_classifier, quality_rules, sharding, warc
 
 QUERIES = {
     "op1_quality_rules": quality_rules.query,
@@ -12,6 +12,8 @@ QUERIES = {
     "op5_line_dedup": line_dedup.query,
     "op6_decontamination": decontaminate.query,
     "op7_chat_format": chat_format.query,
+    "op8_jaccard_groups": jaccard_join.query,
+    "op9_quality_classifier": quality_classifier.query,
     "op10_packing": packing.query,
 }
 
