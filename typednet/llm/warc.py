@@ -16,6 +16,7 @@ an equal payload are all responses if it is the smallest; extra columns are igno
 from __future__ import annotations
 
 import base64
+import gzip
 import hashlib
 import uuid
 
@@ -59,6 +60,11 @@ def record_bytes(page_id: int | None, url: str | None, payload: bytes, digest: s
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
 
+def member(record: bytes) -> bytes:
+    """A record as a gzip member of its own: archives are read from any record on."""
+    return gzip.compress(record, 1, mtime=0)
+
+
 def parse_record(raw: bytes) -> dict:
     """The reverse of record_bytes; raises ValueError on anything else."""
     head, _, rest = raw.partition(b"\r\n\r\n")
@@ -114,11 +120,11 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0) -> DataFra
                         out.close()
                     base = base or _open_fs(folder)
                     base[0].create_dir(base[1], recursive=True)
-                    name, at = f"pages-{uuid.uuid4().hex}.warc", 0
+                    name, at = f"pages-{uuid.uuid4().hex}.warc.gz", 0
                     out = base[0].open_output_stream(f"{base[1]}/{name}")
                 digest = base64.b32encode(sha.as_py()).decode()
                 pid, ref = pid.as_py(), ref.as_py()
-                raw = record_bytes(pid, url.as_py(), html.as_buffer().to_pybytes(), digest, ref)
+                raw = member(record_bytes(pid, url.as_py(), html.as_buffer().to_pybytes(), digest, ref))
                 out.write(raw)
                 buffered.append((pid, name, at, len(raw), _one_line(url.as_py()), digest, "response" if ref is None else "revisit"))
                 at += len(raw)
@@ -168,7 +174,7 @@ def read_records(index: DataFrame, folder: str, with_payload: bool = False) -> D
                 handle, opened = root[0].open_input_file(f"{root[1]}/{file}"), file
             data = handle.read_at(end - begin, begin)
             for off, length in places:
-                rec = parse_record(data[off - begin : off - begin + length])
+                rec = parse_record(gzip.decompress(data[off - begin : off - begin + length]))
                 if not with_payload:
                     rec["payload"] = None
                 out.append(rec)
