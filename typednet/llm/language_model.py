@@ -38,13 +38,13 @@ from pyspark.sql import functions as F
 from .common import SPACE_SPLIT, U64, hash_words, lower_ascii, materialise, mix64, table, text_chunks
 
 ADD = 0.1
-MU = 400.0
+MU = 100.0
 END = U64(0x5D0E4D7A3C2B1A09)  # hash of the end token
 START = U64(0x71C9F00DBAADBEEF)  # hash of the context before the first token
 SHARD_TOKENS = 1 << 21
 BLOCK_TOKENS = 1 << 20
 HOT_PER_SHARD = 4
-HASH_BITS = 48  # of a previous word, inside the list of one word
+HASH_BYTES = 5  # of a previous word's hash, inside the list of one word: 40 bits keep apart all but one in a million lists of a thousand
 
 
 # ---- Elias-Fano -------------------------------------------------------------------------------
@@ -199,18 +199,28 @@ class NgramTrie:
         i = np.minimum(np.searchsorted(self.words, words), len(self.words) - 1)
         return np.where(self.words[i] == words, i, -1)
 
-    def pair_terms(self, node: np.ndarray, prev: np.ndarray) -> np.ndarray:
-        """log10 of the numerator of P(w | u) for seen words."""
+    def ranks(self, prev: np.ndarray) -> np.ndarray:
+        """Rank of each previous word among those of the trie, -1 if it has none."""
+        if not len(self.prev):
+            return np.full(len(prev), -1, np.int64)
+        r = np.minimum(np.searchsorted(self.prev, prev), len(self.prev) - 1)
+        return np.where(self.prev[r] == prev, r, -1)
+
+    def pair_terms(self, node: np.ndarray, rank: np.ndarray) -> np.ndarray:
+        """log10 of the numerator of P(w | u) for seen words w (nodes) and ranks of previous words."""
         out = self.quant[1].unpack(self.levels[1][node])
         if not self.children.n:
             return out
-        r = np.minimum(np.searchsorted(self.prev, prev), len(self.prev) - 1)
-        known = np.flatnonzero(self.prev[r] == prev)
-        x = node[known] * self.width + r[known]
-        i, value = self.children.successor(x)
-        begin, end = self.pointers.get(node[known]), self.pointers.get(node[known] + 1)
-        hit = (value == x) & (i >= begin) & (i < end)
-        out[known[hit]] = self.quant[0].unpack(self.levels[0][i[hit]])
+        for lo in range(0, len(node), 1 << 15):  # runs that stay in the processor's cache
+            part = slice(lo, lo + (1 << 15))
+            at = np.flatnonzero(rank[part] >= 0) + lo
+            parents, back = np.unique(node[at], return_inverse=True)
+            begin, end = self.pointers.get(parents)[back], self.pointers.get(parents + 1)[back]
+            # the successor, among a word's children, of the previous word's rank
+            x = node[at] * self.width + rank[at]
+            i, value = self.children.successor(x)
+            hit = (value == x) & (i >= begin) & (i < end)
+            out[at[hit]] = self.quant[0].unpack(self.levels[0][i[hit]])
         return out
 
     def weights(self, node: np.ndarray) -> np.ndarray:
@@ -319,8 +329,13 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 run = np.flatnonzero(np.concatenate([[True], w[lo + 1 : hi] != w[lo : hi - 1]]))
                 own, local = np.unique(doc[lo:hi], return_inverse=True)
                 narrow = np.uint16 if len(own) < 65536 else np.uint32
-                six = np.ascontiguousarray(u[lo:hi]).view(np.uint8).reshape(-1, 8)[:, :6]
-                row = (number, k, w[lo:hi][run].tobytes(), np.diff(np.append(run, hi - lo)).astype(np.uint32).tobytes(), six.tobytes(), local.astype(narrow).tobytes(), (own << 1 | out[own]).astype(np.uint32).tobytes(), docs_of_block)
+                few = np.ascontiguousarray(u[lo:hi]).view(np.uint8).reshape(-1, 8)[:, :HASH_BYTES]
+                times = np.diff(np.append(run, hi - lo))
+                # run lengths in 16 bits; the few longer ones are split, as runs of one word may be
+                long = np.maximum(1, -(-times // 65535))
+                words = np.repeat(w[lo:hi][run], long)
+                times = np.where(np.arange(len(words)) + 1 == np.repeat(np.cumsum(long), long), np.repeat(times - (long - 1) * 65535, long), 65535)
+                row = (number, k, words.tobytes(), times.astype(np.uint16).tobytes(), few.tobytes(), local.astype(narrow).tobytes(), (own << 1 | out[own]).astype(np.uint32).tobytes(), docs_of_block)
                 docs_of_block = b""
                 for c, x in zip(cols, row, strict=True):
                     c.append(x)
@@ -342,53 +357,64 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             yield pack(number)
 
     def score_shard(tbl: pa.Table) -> pa.Table:
-        ws, us, ds, own, at = [], [], [], [], [0]
+        ws, runs, us, ds, own, at = [], [], [], [], [], [0]
         for r in range(tbl.num_rows):
             get = lambda c, t, r=r: np.frombuffer(tbl.column(c)[r].as_buffer(), t)
-            run, mine = get("n", np.uint32), get("own", np.uint32)
-            ws.append(np.repeat(get("w", np.uint64), run))
-            wide = np.zeros((len(ws[-1]), 8), np.uint8)
-            wide[:, :6] = get("u", np.uint8).reshape(-1, 6)
+            mine = get("own", np.uint32)
+            ws.append(get("w", np.uint64))
+            runs.append(get("n", np.uint16))
+            few = get("u", np.uint8).reshape(-1, HASH_BYTES)
+            wide = np.zeros((len(few), 8), np.uint8)
+            wide[:, :HASH_BYTES] = few
             us.append(wide.view(np.uint64).ravel())
-            ds.append(get("d", np.uint16 if len(mine) < 65536 else np.uint32).astype(np.int64) + at[-1])
+            ds.append(get("d", np.uint16 if len(mine) < 65536 else np.uint32).astype(np.int32) + np.int32(at[-1]))
             own.append(mine)
             at.append(at[-1] + len(mine))
-        w, u, d = (np.concatenate(x) for x in (ws, us, ds))
-        del ws, us, ds
+        # words and previous words by rank; tokens sorted by the pair: what follows works on runs of equal pairs
+        words, rank = np.unique(np.concatenate(ws), return_inverse=True)
+        key = np.repeat(rank, np.concatenate(runs))
+        del ws, rank, runs
+        prevs, rank = np.unique(np.concatenate(us), return_inverse=True)
+        del us
+        key *= len(prevs)
+        key += rank
+        del rank
+        order = np.argsort(key)
+        key, d = key[order], np.concatenate(ds)[order]
+        del order, ds
+        start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+        times = np.diff(np.append(start, len(key)))
         out = np.concatenate(own) & 1
-        # tokens by (word, previous word); everything after works on runs of equal pairs
-        order = np.lexsort((u, w))
-        w, u, d = w[order], u[order], d[order]
-        start = np.flatnonzero(np.concatenate([[True], (w[1:] != w[:-1]) | (u[1:] != u[:-1])]))
-        pair_count = np.add.reduceat((out[d] == 0).astype(np.int64), start)
-        pw, pu = w[start], u[start]
-        word_edge = np.flatnonzero(np.concatenate([[True], pw[1:] != pw[:-1]]))
-        words, count = pw[word_edge], np.add.reduceat(pair_count, word_edge)
+        pair_count = np.add.reduceat((out[d] == 0).astype(np.int32), start)
+        pw, pu = np.divmod(key[start], len(prevs))
+        del key
+        count = np.bincount(pw, pair_count, len(words))
         hw, hc = told.value
         if len(hw):
             i = np.minimum(np.searchsorted(hw, words), len(hw) - 1)
             count = np.where(hw[i] == words, hc[i], count)
         known = count > 0
-        node_of_word = np.cumsum(known) - 1
-        word_of_pair = np.repeat(np.arange(len(words)), np.diff(np.append(word_edge, len(pw))))
+        node = np.where(known, np.cumsum(known) - 1, -1)[pw]
         stored = pair_count > 0
-        trie = NgramTrie(words[known], count[known].astype(np.float64), node_of_word[word_of_pair[stored]], pu[stored], pair_count[stored].astype(np.float64), log_total, mu)
+        trie = NgramTrie(words[known], count[known], node[stored], prevs[pu[stored]], pair_count[stored].astype(np.float64), log_total, mu)
         path = trie.memory_map(tempfile.gettempdir())
         try:
-            node = trie.nodes(pw)
+            found = trie.nodes(words)
+            rank_of = trie.ranks(prevs)
+            node = found[pw]
             base = np.full(len(pw), np.log10(ADD) - log_total)
             term = np.log10(mu) + base
             weight = np.full(len(pw), -np.log10(mu))
             seen = node >= 0
             base[seen] = np.log10(trie.counts[node[seen]] + ADD) - log_total
-            term[seen] = trie.pair_terms(node[seen], pu[seen])
+            term[seen] = trie.pair_terms(node[seen], rank_of[pu[seen]])
             weight[seen] = trie.weights(node[seen])
         finally:
             os.unlink(path)
-        weight[pw == END] = 0.0  # nothing follows the end
-        times = np.diff(np.append(start, len(w)))
+        weight[words[pw] == END] = 0.0  # nothing follows the end
         spread = lambda x: np.bincount(d, np.repeat(x, times), at[-1])
-        n_known, base, score = spread(seen.astype(np.float64)).astype(np.uint32), spread(base), spread(term + weight)
+        n_known, base, score = spread(seen.astype(np.float64)), spread(base), spread(term + weight)
+        n_known = n_known.astype(np.uint16 if n_known.max() < 65536 else np.uint32)
         cols = [[x[lo:hi].tobytes() for lo, hi in zip(at[:-1], at[1:], strict=True)] for x in (np.concatenate(own) >> 1, n_known, base, score.astype(np.float32))]
         return pa.table([tbl.column("block"), tbl.column("docs"), *(pa.array(c, pa.binary()) for c in cols)], names=["block", "docs", "own", "known", "base", "score"])
 
@@ -400,7 +426,7 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         known, base, score = np.zeros(len(docs)), np.zeros(len(docs)), np.full(len(docs), start_weight)
         for r in range(tbl.num_rows):
             own = np.frombuffer(tbl.column("own")[r].as_buffer(), np.uint32)
-            known[own] += np.frombuffer(tbl.column("known")[r].as_buffer(), np.uint32)
+            known[own] += np.frombuffer(tbl.column("known")[r].as_buffer(), np.uint16 if len(tbl.column("known")[r].as_buffer()) == 2 * len(own) else np.uint32)
             base[own] += np.frombuffer(tbl.column("base")[r].as_buffer(), np.float64)
             score[own] += np.frombuffer(tbl.column("score")[r].as_buffer(), np.float32)
         return pa.table({
