@@ -121,7 +121,7 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0) -> DataFra
                     base = base or _open_fs(folder)
                     base[0].create_dir(base[1], recursive=True)
                     name, at = f"pages-{uuid.uuid4().hex}.warc.gz", 0
-                    out = base[0].open_output_stream(f"{base[1]}/{name}")
+                    out = base[0].open_output_stream(f"{base[1]}/{name}", compression=None)  # members are compressed already
                 digest = base64.b32encode(sha.as_py()).decode()
                 pid, ref = pid.as_py(), ref.as_py()
                 raw = member(record_bytes(pid, url.as_py(), html.as_buffer().to_pybytes(), digest, ref))
