@@ -33,7 +33,7 @@ def product_builtin(x: Column | str) -> Column:
 
 
 class SchemaMatches:
-    """Table function over a table argument of edges (relation, a, b) and a pattern "rel[x,y]; ...".
+    """Table function over a pattern "rel[x,y]; ..." and a table argument of edges (relation, a, b).
 
     Yields one row per match: the variables' bindings as a map. A partition is searched by the array kernel.
     """
@@ -41,7 +41,7 @@ class SchemaMatches:
     def __init__(self):
         self.rows, self.pattern = {}, None
 
-    def eval(self, row, pattern: str):
+    def eval(self, pattern: str, row):
         self.pattern = pattern
         self.rows.setdefault(row["relation"], []).append((row["a"], row["b"]))
 

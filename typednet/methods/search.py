@@ -67,9 +67,9 @@ def star_guard(rn: RoleNetwork, order: list[str], cover: str = "all", levels: li
 
 def bag_guard(rn: RoleNetwork, order: list[str], bags: list[tuple[str, ...]] | None = None, levels: list | None = None) -> DataFrame:
     """Materialised bags; a candidate must lie in an instance of every bag that holds its role."""
-    from ..operators.bags import bag_instances, check_bags, star_bags
+    from ..operators.bags import bag_instances, check_bags, edge_bags
 
-    bags = bags or star_bags(rn.pattern)
+    bags = [tuple(b) for b in bags or edge_bags(rn.pattern)]  # wide bags can be huge tables: they are asked for by name
     check_bags(rn.pattern, bags)
     held = {b: bag_instances(rn, b) for b in bags}
     df, bound = None, []

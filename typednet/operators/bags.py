@@ -29,18 +29,11 @@ def check_bags(pattern: RolePattern, bags) -> None:
         raise ValueError("bags must be connected and hold every pattern edge")
 
 
-def bag_pattern(pattern: RolePattern, bag) -> RolePattern:
-    """The sub-pattern that a bag stands for: a star around its first role if that touches all others."""
-    if set(bag[1:]) <= set(pattern.neighbours(bag[0])):
-        return RolePattern(tuple(e for e in pattern.edges if {e.a, e.b} <= set(bag) and bag[0] in (e.a, e.b)))
-    return pattern.sub(bag)
-
-
 def bag_instances(rn: RoleNetwork, bag) -> DataFrame:
     from ..methods.search import edge_guard
 
-    sub = bag_pattern(rn.pattern, bag)
-    part = RoleNetwork(sub, {p: df for p, df in rn.lists.items() if any({e.a, e.b} == set(p) for e in sub.edges)})
+    sub = rn.pattern.sub(bag)  # all edges inside the bag, also those between the leaves of a star
+    part = RoleNetwork(sub, {p: df for p, df in rn.lists.items() if set(p) <= set(bag)})
     return checkpointed(edge_guard(part, connected_order(sub)).select(*bag))
 
 

@@ -62,7 +62,7 @@ def _rows(name: str, method: str, executor: str = "levelwise", order="usual", **
 ROWS = [
     ("ordered", "triangle", {}), ("ordered", "local_supply", {}), ("ordered", "diamond", {}), ("ordered", "unfolded_geo", {}), ("ordered", "order_star", {}), ("ordered", "twin_triangle", {}),
     ("degeneracy", "triangle", {}), ("degeneracy", "local_supply", {}), ("edge_guard", "triangle", {}), ("edge_guard", "local_supply", {}), ("edge_guard", "diamond", {}), ("edge_guard", "twin_triangle", {}),
-    ("bag_guard", "diamond", {}), ("bag_guard", "local_supply", {}), ("star_guard", "triangle", {}), ("star_guard", "local_supply", {}), ("star_guard", "diamond", {}), ("star_guard", "unfolded_geo", {}),
+    ("bag_guard", "diamond", {"bags": [("order_1", "part_1", "supplier_1"), ("order_1", "customer_1", "nation_1", "supplier_1")]}), ("bag_guard", "local_supply", {}), ("star_guard", "triangle", {}), ("star_guard", "local_supply", {}), ("star_guard", "diamond", {}), ("star_guard", "unfolded_geo", {}),
     ("leapfrog", "triangle", {}), ("leapfrog", "local_supply", {}), ("spectral", "local_supply", {}), ("kernel_shell", "diamond", {}), ("kernel_shell", "local_supply", {}), ("failset", "local_supply", {}),
     ("chain", "chain3", {}), ("chain", "chain5", {}), ("layered", "unfolded_geo", {}), ("flat_join", "triangle", {}), ("flat_join", "diamond", {}),
 ]
@@ -144,14 +144,14 @@ register("verify_local_supply", _verify, _sql("local_supply", "count(*) as n_row
 def _counters(method):
     def query(spark, sf_dir):
         levels: list[DataFrame] = []
-        run(_rn(spark, sf_dir, "diamond"), method, workload.ORDERS["diamond"], levels)
+        run(_rn(spark, sf_dir, "local_supply"), method, workload.ORDERS["local_supply"], levels)
         return counter_table(method, levels)
 
     return query
 
 
 for _m in ("ordered", "edge_guard", "star_guard", "bag_guard"):
-    register(f"counters_{_m}_diamond", _counters(_m))
+    register(f"counters_{_m}_local_supply", _counters(_m))
 
 
 # ---- preparation ----
@@ -451,7 +451,7 @@ def _udtf(spark, sf_dir):
     net = catalog.load(spark, sf_dir, "retail", {"cust_nation", "supp_nation"})
     rows = [net.edges(n).select(F.lit(n).alias("relation"), F.col("src").cast("string").alias("a"), F.col("dst").cast("string").alias("b")) for n in ("cust_nation", "supp_nation")]
     checkpointed(reduce(DataFrame.union, rows)).createOrReplaceTempView("udtf_edges")
-    return spark.sql("select bindings['c_1'] as c, bindings['s_1'] as s from schema_matches(table(select * from udtf_edges) partition by b, 'cust_nation[c_1,n_1]; supp_nation[s_1,n_1]')")
+    return spark.sql("select bindings['c_1'] as c, bindings['s_1'] as s from schema_matches('cust_nation[c_1,n_1]; supp_nation[s_1,n_1]', table(select * from udtf_edges) partition by b)")
 
 
 register("udtf_same_nation", _udtf, "select cast(c_custkey as varchar) as c, cast(s_suppkey as varchar) as s from customer join supplier on c_nationkey = s_nationkey")
