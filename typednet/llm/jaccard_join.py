@@ -12,7 +12,7 @@ reaches num/den. Steps, each exact or only a matter of speed:
 3. Survivors are ordered rarest shingle first; the first alpha + 1 shingles (beyond the kappa slack)
    of linked texts share one: these are the buckets.
 4. Leaders. Every survivor is compared with one leader of its buckets; verified links make
-   components. Rounds go on, with other leaders, while many pairs of components share buckets.
+   components. Rounds go on, with other leaders, while buckets are large and a round finds links.
 5. Signature trees. In buckets that still hold several components, texts become leaves of a tree
    whose nodes hold OR-combined shingle bitmaps, size ranges and component ranges. A dual traversal
    drops node pairs whose largest possible overlap is too small or that lie in one component; what
@@ -54,6 +54,10 @@ class Rule:
     def least_partner(self, n):
         return -((-self.num * n) // self.den)
 
+    def least_overlap(self, sizes):
+        """Shingles that two linked texts share at least, by the sum of their sizes."""
+        return -((-self.num * sizes) // (self.num + self.den))
+
     def kappa(self, n):
         return np.maximum(1, -((-KAPPA_PCT * n) // 100))
 
@@ -283,7 +287,7 @@ class SignatureTree:
                 common = np.bitwise_count(bm[a] & bm[b]).sum(axis=1, dtype=np.int64)
                 # every bit of a text outside the other side's bits is a shingle that they do not share
                 most = np.minimum(large[a] - np.maximum(pop[a] - common, 0), large[b] - np.maximum(pop[b] - common, 0))
-                least = rule.least_partner(np.maximum(small[a], small[b]))
+                least = rule.least_overlap(small[a] + small[b])
                 ok = (most >= least) & (large[a] >= rule.least_partner(small[b])) & (large[b] >= rule.least_partner(small[a]))
                 ok &= ~((c_lo[a] == c_hi[a]) & (c_lo[b] == c_hi[b]) & (c_lo[a] == c_lo[b]))
                 keep.append(ok)
@@ -360,7 +364,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
     buckets = ranked.select("id", "n", F.explode(F.slice("t", F.lit(1), lead)).alias("x")).where("x.df > 1").select("id", "n", F.col("x.token").alias("token"))
     buckets = materialise(buckets.join(sets.select("id", "n", (F.col("shared") / F.size("prefix")).alias("share")), ["id", "n"]), "jaccard-buckets")
 
-    links, comps = None, None
+    links, comps, fruitful = None, None, True
     for number in range(LEADER_ROUNDS + 1):
         if comps is None:
             held = buckets.withColumn("comp", F.col("id"))
@@ -371,7 +375,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
         rows, heavy = held.agg(F.count("*"), F.sum(F.when(F.col("m") > 64, F.col("m")))).first()
         if not rows:
             break
-        last = number == LEADER_ROUNDS or (number > 0 and not heavy)
+        last = number == LEADER_ROUNDS or (number > 0 and not heavy) or not fruitful
         if last:
             bitmaps = sets.select("id", "n", "bitmap")
             pairs = _tree_pairs(held.join(bitmaps, ["id", "n"]), rule)
@@ -383,6 +387,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
             votes = near.groupBy("id", F.col("lead.id").alias("leader")).agg(F.count("*").alias("c"))
             pairs = votes.groupBy("id").agg(F.max_by("leader", F.struct("c", -F.col("leader"))).alias("leader")).select(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).distinct()
         found = materialise(_verify(pairs, sets, rule), "jaccard-links")
+        fruitful = found.count() * 20 >= held.select("id").distinct().count()
         links = found if links is None else links.union(found)
         comps = components(links)
         if last:
