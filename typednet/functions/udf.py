@@ -6,9 +6,10 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def laplacian_spectrum(edges: pd.Series) -> pd.Series:
     """Eigenvalues, greatest first, of graphs given as arrays of (a, b) vertex numbers."""
     from ..baselines.spectral import spectrum
@@ -21,7 +22,7 @@ def laplacian_spectrum(edges: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def product_agg(x: pd.Series) -> float:
     """Product of a group; nulls are left out."""
     return float(np.prod(x.dropna())) if len(x.dropna()) else 1.0

@@ -58,9 +58,9 @@ class MatchUpkeep:
         self.spark, self.pattern, self.folder, self.relations = spark, pattern, folder, relations
 
     def _known(self, name: str, like: DataFrame, before: int) -> DataFrame:
-        """Edges of earlier batches: a batch that runs again does not take its own edges for old ones."""
+        """Edges of earlier batches, read by the batch's own session: a batch that runs again does not take its own edges for old ones."""
         try:
-            return self.spark.read.parquet(f"{self.folder}/edges/{name}").where(F.col("batch") < before).select("src", "dst")
+            return like.sparkSession.read.parquet(f"{self.folder}/edges/{name}").where(F.col("batch") < before).select("src", "dst")
         except Exception as e:
             if "PATH_NOT_FOUND" not in str(e):
                 raise
@@ -77,14 +77,6 @@ class MatchUpkeep:
             rows.write.mode("overwrite").parquet(f"{self.folder}/edges/{name}/batch={batch_id}")
 
 
-def late_rows(events: DataFrame, delay_seconds: int) -> DataFrame:
-    """Batch count of rows more than the delay behind the greatest time seen before them, in arrival order."""
-    from pyspark.sql import Window as W
-
-    seen = F.max(F.unix_timestamp(F.col("ts").cast("timestamp"))).over(W.orderBy("event_id").rowsBetween(W.unboundedPreceding, -1))
-    return events.select(seen.alias("seen"), F.unix_timestamp(F.col("ts").cast("timestamp")).alias("t")).agg(F.count_if(F.col("seen") - F.col("t") > delay_seconds).alias("late"))
-
-
 def typed_degrees(events: DataFrame) -> DataFrame:
     """Running number of distinct event types per user, as stateful stream processing."""
     import pandas as pd
