@@ -119,21 +119,30 @@ class EliasFano:
 
     def successor(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Index of the first value >= x and that value (index n and -1 if there is none)."""
-        high = x >> self.low_bits
+        high, low = x >> self.low_bits, x & ((1 << self.low_bits) - 1)
         zeros = int(self.zeros_before[-1])
-        # values with a smaller high part end where the zero before this high part stands
-        first = np.where(high == 0, 0, self._select(np.minimum(np.maximum(high - 1, 0), max(zeros - 1, 0)), self.zeros_before, True) + 1 - high)
-        i = np.minimum(np.maximum(first, 0), self.n)
-        i = np.where(high > zeros, self.n, i)
-        value = np.full(len(x), -1, np.int64)
-        todo = np.flatnonzero(i < self.n)
+
+        def ones_until(h):
+            """How many values have a high part below h: the ones before the zero that ends h - 1."""
+            at = self._select(np.clip(h - 1, 0, max(zeros - 1, 0)), self.zeros_before, True) + 1 - h
+            return np.where(h <= 0, 0, np.where(h > zeros, self.n, np.minimum(at, self.n)))
+
+        # values of one high part differ in their low bits only: halve that run, reading low bits alone
+        lo, last = ones_until(high), ones_until(high + 1)
+        hi = last.copy()
+        todo = np.flatnonzero(lo < hi)
         while len(todo):
-            value[todo] = self.get(i[todo])
-            todo = todo[value[todo] < x[todo]]
-            i[todo] += 1
-            value[todo] = -1
-            todo = todo[i[todo] < self.n]
-        return i, value
+            mid = (lo[todo] + hi[todo]) >> 1
+            less = self.lows(mid) < low[todo]
+            lo[todo] = np.where(less, mid + 1, lo[todo])
+            hi[todo] = np.where(less, hi[todo], mid)
+            todo = todo[lo[todo] < hi[todo]]
+        value = np.full(len(x), -1, np.int64)
+        inside = lo < last
+        value[inside] = high[inside] << self.low_bits | self.lows(lo[inside])
+        after = np.flatnonzero(~inside & (lo < self.n))
+        value[after] = self.get(lo[after])
+        return lo, value
 
 
 # ---- the trie of one shard --------------------------------------------------------------------
