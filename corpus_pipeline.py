@@ -24,8 +24,9 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    judged = quality_rules.quality_rules(docs, keep=("lang", "source")).where("kept")
-    return judged.select("doc_id", F.col("clean_text").alias("text"), "lang", "source", F.length("clean_text").cast("long").alias("n_chars"))
+    # judged rows are kept as a table: a filter pushed below would repeat the rules' expressions many times over
+    judged = materialise(quality_rules.quality_rules(docs, keep=("lang", "source")), "pipeline-judged")
+    return judged.where("kept").select("doc_id", F.col("clean_text").alias("text"), "lang", "source", F.length("clean_text").cast("long").alias("n_chars"))
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
