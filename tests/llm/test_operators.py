@@ -235,6 +235,18 @@ def test_jaccard_groups(spark, tiny, k, num):
     assert got == brute_groups(rows, k, num)
 
 
+def test_jaccard_repeated_rows(spark):
+    rng = np.random.default_rng(7)
+    rows = []
+    for i in range(0, 40, 2):
+        a = [f"v{x}" for x in rng.integers(0, 100_000, 200)]
+        b = [*a[:100], f"new{i}", *a[101:]]
+        rows += [(i, " ".join(a))] * 30 + [(i + 1, " ".join(b))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = jaccard_join.jaccard_groups(df, 3, 90, 100).collect()
+    assert len(got) == len(rows) and {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute_groups(rows, 3, 90)
+
+
 def test_jaccard_odd_rows(odd, none):
     got = jaccard_join.jaccard_groups(odd, 3, 90, 100).collect()
     assert len(got) == len(ODD) and {r.component_id for r in got if r.doc_id == 5} == {5} and [r.component_id for r in got if r.doc_id is None] == [None]

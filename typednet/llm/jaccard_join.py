@@ -40,6 +40,7 @@ BITMAP_BITS = 1024
 FANOUT = 8
 LEADER_ROUNDS = 6
 MAX_ID_BITS = 1 << 28
+SET_KEY = ["id", "n", "d1"]  # one set of one id: texts that share an id have sets of their own
 
 
 class Rule:
@@ -196,7 +197,7 @@ def _bitmap(s: np.ndarray) -> bytes:
 
 
 def _survivor_sets(docs: DataFrame, survivors: DataFrame, k: int, rule: Rule) -> DataFrame:
-    """Sets of the survivors: id, n, set (48 bits of each shingle), prefix, bitmap."""
+    """Sets of the survivors: id, n, d1 (digest), set (48 bits of each shingle), prefix, bitmap; one row however often a text stands under its id."""
     many = survivors.count()
     bits = 1 << 20
     while bits < 32 * many and bits < MAX_ID_BITS:
@@ -221,13 +222,15 @@ def _survivor_sets(docs: DataFrame, survivors: DataFrame, k: int, rule: Rule) ->
                 sets = _sets(data, offsets, k)
                 yield pa.RecordBatch.from_arrays([
                     b.column(0).slice(first, len(sets)), pa.array([len(x) for x in sets], pa.int64()),
+                    pa.array([_digest(x)[0] for x in sets], pa.int64()),
                     pa.array([_six(x) for x in sets], pa.binary()),
                     pa.array([x[: int(rule.prefix(len(x)))].view(np.int64) for x in sets], pa.list_(pa.int64())),
                     pa.array([_bitmap(x) for x in sets], pa.binary()),
-                ], names=["id", "n", "set", "prefix", "bitmap"])
+                ], names=["id", "n", "d1", "set", "prefix", "bitmap"])
 
-    made = docs.select("doc_id", "text", slot.alias("slot")).mapInArrow(work, "id long, n long, set binary, prefix array<long>, bitmap binary")
-    return made.join(survivors.select(F.col("doc_id").alias("id"), F.col("n").alias("n"), "shared").dropDuplicates(["id", "n"]), ["id", "n"])
+    made = docs.select("doc_id", "text", slot.alias("slot")).mapInArrow(work, "id long, n long, d1 long, set binary, prefix array<long>, bitmap binary")
+    # repeated rows would repeat their prefix shingles and push others out of the prefix
+    return made.dropDuplicates(SET_KEY).join(survivors.select(F.col("doc_id").alias("id"), "n", "d1", "shared").dropDuplicates(SET_KEY), SET_KEY)
 
 
 def _verify(pairs: DataFrame, sets: DataFrame, rule: Rule) -> DataFrame:
@@ -353,16 +356,16 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
     classes = materialise(classes, "jaccard-classes")
     kappa = lambda n: f"greatest(1, ceil({KAPPA_PCT} * ({n}) / 100.0))"
     least = f"((n * {num} + {den - 1}) div {den})"
-    survivors = classes.where(F.col("shared") >= F.expr(kappa(least))).select("doc_id", "n", "shared")
+    survivors = classes.where(F.col("shared") >= F.expr(kappa(least))).select("doc_id", "n", "d1", "shared")
     sets = materialise(_survivor_sets(docs, survivors, k, rule), "jaccard-sets")
 
     # rarest first among survivors, then the classical prefix plus what kappa may differ by
-    post = sets.select("id", "n", F.explode("prefix").alias("token"))
+    post = sets.select(*SET_KEY, F.explode("prefix").alias("token"))
     df = post.groupBy("token").agg(F.count("*").alias("df"))
-    ranked = post.join(df, "token").groupBy("id", "n").agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("t"))
+    ranked = post.join(df, "token").groupBy(*SET_KEY).agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("t"))
     lead = F.expr(f"cast((({den - num} * n) div {den}) + {kappa('n')} - {kappa(least)} + 1 as int)")
-    buckets = ranked.select("id", "n", F.explode(F.slice("t", F.lit(1), lead)).alias("x")).where("x.df > 1").select("id", "n", F.col("x.token").alias("token"))
-    buckets = materialise(buckets.join(sets.select("id", "n", (F.col("shared") / F.size("prefix")).alias("share")), ["id", "n"]), "jaccard-buckets")
+    buckets = ranked.select(*SET_KEY, F.explode(F.slice("t", F.lit(1), lead)).alias("x")).where("x.df > 1").select(*SET_KEY, F.col("x.token").alias("token"))
+    buckets = materialise(buckets.join(sets.select(*SET_KEY, (F.col("shared") / F.size("prefix")).alias("share")), SET_KEY), "jaccard-buckets")
 
     links, comps, fruitful = None, None, True
     for number in range(LEADER_ROUNDS + 1):
@@ -377,8 +380,8 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
             break
         last = number == LEADER_ROUNDS or (number > 0 and not heavy) or not fruitful
         if last:
-            bitmaps = sets.select("id", "n", "bitmap")
-            pairs = _tree_pairs(held.join(bitmaps, ["id", "n"]), rule)
+            bitmaps = sets.select(*SET_KEY, "bitmap")
+            pairs = _tree_pairs(held.join(bitmaps, SET_KEY), rule)
         else:
             # the leader of a bucket: the text whose prefix is shared most, later by a seeded order
             rank = F.struct(F.col("share") if number == 0 else F.xxhash64("id", F.lit(number)), (-F.col("id")).alias("x"))
