@@ -5,7 +5,8 @@ stages but the last return the columns of documents. Rows without an id have no
 by: they pass the near-duplicate and contamination stages only if their own text passes there.
 
 * quality_rules: documents that the rules reject go; of the others the failing lines go.
-* line_dedup: lines that many documents of one source share go; emptied documents stay.
+* line_dedup: lines that many documents of one source share go, long lines at a lower share than short ones;
+  emptied documents stay.
 * near_duplicates: five-word shingles, similarity 0.8; the smallest id of each group stays.
 * decontamination: documents with a window of a benchmark item go.
 * packing: pieces of 4096-token sequences.
@@ -30,7 +31,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = line_dedup.line_dedup(docs.select(*COLUMNS))
+    out = line_dedup.line_dedup(docs.select(*COLUMNS), long_ratio=line_dedup.LONG_RATIO)
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*COLUMNS)
 
 

@@ -37,3 +37,17 @@ def test_empty_documents(spark, tiny, tmp_path):
     for name, stage in corpus_pipeline.STAGES:
         docs = stage(spark, docs, tiny)
         assert docs.count() == 0, name
+
+
+def test_long_lines_across_a_large_host(spark, tiny):
+    passage = " ".join(f"passage{j}" for j in range(50))
+    rows = []
+    for i in range(1000):
+        own = " ".join(f"own{i}x{j}" for j in range(12))
+        lines = [own, "Yes."] if i % 30 == 0 else [own]  # a short line on 3.4% of the pages stays
+        rows.append((i, "\n".join([*lines, passage] if i % 100 < 2 else lines), "en", "h", 0))
+    copied = " ".join(f"copied{j}" for j in range(20))
+    rows += [(2000 + i, copied, "en", "h", 0) for i in range(40)]  # copies of one text are no boilerplate
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    got = {r.doc_id: r.text for r in corpus_pipeline.line_stage(spark, docs, tiny).collect()}
+    assert got == {i: "\n".join(x for x in t.split("\n") if x != passage) for i, t, *_ in rows}

@@ -6,6 +6,11 @@ gathered to one row per host and joined to its pages; the join's strategy is lef
 which broadcasts that side only when its measured size is below the session's limit and splits hot
 hosts otherwise.
 
+With a ratio of their own, long lines (LONG_WORDS words or more) are judged by it, and exact copies of a page
+count as one page there, so that a page's own text does not become boilerplate by being copied. Short
+lines recur in ordinary texts and keep the other ratio. The registered query uses one ratio for all lines, as its
+SQL does; the pipeline sets both.
+
 Defined results: a null text is empty and stays null; a null host is a host of its own; lines without
 a word are never dropped; repeated rows are pages of their own; an empty table gives no rows.
 """
@@ -20,6 +25,11 @@ from .common import table
 RATIO = 0.05  # a line on more than this share of a host's pages is dropped
 MIN_PAGES = 5  # and on at least so many pages
 
+LONG_WORDS = 8
+# Share of a host's pages for long lines. At sf0.1 (20 hosts of 500 pages) 98.6% of the long lines stand on one page
+# of their host and 0.3% on five or more, where MIN_PAGES and this ratio cut.
+LONG_RATIO = 0.005
+
 BLANK = r"[\x20\x09-\x0D]"
 
 
@@ -32,8 +42,30 @@ def has_word(line: Column) -> Column:
     return line.rlike(r"[^\x20\x09-\x0D]")
 
 
-def boilerplate_lines(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES) -> DataFrame:
-    """Columns: host, keys (array of line keys above the ratio)."""
+def is_long(line: Column) -> Column:
+    return line.rlike(r"[^\x20\x09-\x0D]++(?:[\x20\x09-\x0D]++[^\x20\x09-\x0D]++){%d}" % (LONG_WORDS - 1))
+
+
+def _over_by_length(pages: DataFrame, host_col: str, text_col: str, ratio: float, min_pages: int, long_ratio: float) -> DataFrame:
+    """Columns: host, k: short lines above ratio, long ones above long_ratio of the pages with different texts."""
+    key = lambda x: F.struct(line_key(x).alias("k"), is_long(x).alias("long"))
+    per_page = pages.select(
+        F.col(host_col).cast("string").alias("host"),
+        line_key(F.col(text_col)).alias("page"),
+        F.array_distinct(F.transform(F.filter(F.split(F.col(text_col), "\n"), has_word), key)).alias("keys"),
+    )
+    texts = per_page.groupBy("host", "page").agg(F.first("keys").alias("keys"), F.count("*").alias("copies"))
+    totals = texts.groupBy("host").agg(F.sum("copies").alias("pages"), F.count("*").alias("texts"))
+    counts = texts.select("host", "copies", F.explode("keys").alias("x")).groupBy("host", "x").agg(F.sum("copies").alias("n"), F.count("*").alias("m")).where(F.col("n") >= min_pages)
+    joined = counts.join(totals.withColumnRenamed("host", "h"), F.col("host").eqNullSafe(F.col("h")))
+    over = F.when(F.col("x.long"), (F.col("m") >= min_pages) & (F.col("m") > F.lit(long_ratio) * F.col("texts"))).otherwise(F.col("n") > F.lit(ratio) * F.col("pages"))
+    return joined.where(over).select("host", F.col("x.k").alias("k"))
+
+
+def boilerplate_lines(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES, long_ratio: float | None = None) -> DataFrame:
+    """Columns: host, flagged (array of line keys above the ratio)."""
+    if long_ratio is not None:
+        return _over_by_length(pages, host_col, text_col, ratio, min_pages, long_ratio).groupBy("host").agg(F.collect_list("k").alias("flagged"))
     per_page = pages.select(
         F.col(host_col).cast("string").alias("host"),
         F.array_distinct(F.transform(F.filter(F.split(F.col(text_col), "\n"), has_word), line_key)).alias("keys"),
@@ -44,9 +76,9 @@ def boilerplate_lines(pages: DataFrame, host_col: str = "source", text_col: str
     return over.groupBy(counts["host"].alias("host")).agg(F.collect_list("k").alias("flagged"))
 
 
-def line_dedup(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES) -> DataFrame:
+def line_dedup(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES, long_ratio: float | None = None) -> DataFrame:
     """All columns of pages, with the text cleaned, and n_lines and n_dropped."""
-    bad = boilerplate_lines(pages, host_col, text_col, ratio, min_pages)
+    bad = boilerplate_lines(pages, host_col, text_col, ratio, min_pages, long_ratio)
     cols = [F.col(c) for c in pages.columns if c != text_col]
     host = pages[host_col].cast("string")
     joined = pages.join(bad, host.eqNullSafe(bad["host"]), "left")
