@@ -1,13 +1,14 @@
 """From raw documents to packed training sequences: operators of typednet.llm, one after another.
 
 Each stage is written as Parquet in the shared folder and read again as the next one's documents. All
-stages but the last return the columns of documents. Rows without an id have no group to be judged
-by: they pass the near-duplicate and contamination stages only if their own text passes there.
+stages but the last return the columns of documents. The near-duplicate and contamination stages give
+every row a key of their own, so that each row is judged by its own text, whether its id is null,
+repeated or shared with another text.
 
 * quality_rules: documents that the rules reject go; of the others the failing lines go.
 * line_dedup: lines that many documents of one source share go, long lines at a lower share than short ones;
   emptied documents stay.
-* near_duplicates: five-word shingles, similarity 0.8; the smallest id of each group stays.
+* near_duplicates: five-word shingles, similarity 0.8; one row of each group stays, one with the smallest id.
 * decontamination: documents with a window of a benchmark item go.
 * packing: pieces of 4096-token sequences.
 """
@@ -35,19 +36,31 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*COLUMNS)
 
 
+def keyed(docs: DataFrame, tag: str) -> DataFrame:
+    """The rows with row_key, written down so that every reader sees the same keys."""
+    return materialise(docs.select(*COLUMNS, F.monotonically_increasing_id().alias("row_key")), tag)
+
+
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
-    groups = jaccard_join.jaccard_groups(docs, k=5, num=80, den=100)
-    gone = groups.where("component_id <> doc_id").select("doc_id").distinct()
-    rows = docs.select(*COLUMNS)
-    return rows.join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    rows = keyed(docs, "pipeline-near-rows")
+    groups = jaccard_join.jaccard_groups(rows, k=5, num=80, den=100, id_col="row_key")
+    # only rows of groups of several have another row's component
+    others = groups.select(F.col("doc_id").alias("row_key"), "component_id")
+    several = others.where("component_id <> row_key").select("component_id").distinct()
+    members = others.join(several, "component_id").join(rows.select("row_key", "doc_id"), "row_key")
+    members = materialise(members.select("row_key", "component_id", F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row_key").alias("place")), "pipeline-near-members")
+    first = members.groupBy("component_id").agg(F.min("place").alias("first"))
+    gone = members.join(first, "component_id").where(F.col("row_key") != F.col("first.row_key")).select("row_key")
+    return rows.join(gone, "row_key", "left_anti").select(*COLUMNS)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
-    hits = decontaminate.decontaminate(docs, table(spark, sf_dir, "benchmark")).where("contaminated")
-    gone = hits.select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    rows = keyed(docs, "pipeline-contamination-rows")
+    hits = decontaminate.decontaminate(rows, table(spark, sf_dir, "benchmark"), id_col="row_key").where("contaminated")
+    gone = hits.select(F.col("doc_id").alias("row_key"))
+    return rows.join(gone, "row_key", "left_anti").select(*COLUMNS)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

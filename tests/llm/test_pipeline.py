@@ -51,3 +51,16 @@ def test_long_lines_across_a_large_host(spark, tiny):
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
     got = {r.doc_id: r.text for r in corpus_pipeline.line_stage(spark, docs, tiny).collect()}
     assert got == {i: "\n".join(x for x in t.split("\n") if x != passage) for i, t, *_ in rows}
+
+
+def test_rows_with_null_and_repeated_ids(spark, tiny):
+    text = lambda name: " ".join(f"{name}{j}" for j in range(60))
+    dirty = table(spark, tiny, "benchmark").where("size(split(text, ' ')) > 12").first().text
+    rows = [(None, text("a")), (None, text("a") + " more"), (7, text("b")), (7, text("b")), (7, text("c")), (9, text("b") + " more"), (9, text("d")), (None, ""), (None, None)]
+    frame = lambda rows: spark.createDataFrame([(i, t, "en", "h", 0) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = lambda stage, rows: sorted(((r.doc_id, r.text) for r in stage(spark, frame(rows), tiny).collect()), key=repr)
+    got = kept(corpus_pipeline.near_duplicate_stage, rows)
+    assert len([t for _, t in got if t and t.startswith("a0 ")]) == 1
+    assert [x for x in got if not (x[1] or "").startswith("a0 ")] == sorted([(7, text("b")), (7, text("c")), (9, text("d")), (None, ""), (None, None)], key=repr)
+    rows = [(None, dirty), (None, text("a")), (7, text("b")), (7, text("b")), (7, dirty), (8, dirty), (8, dirty)]
+    assert kept(corpus_pipeline.decontamination_stage, rows) == sorted([(None, text("a")), (7, text("b")), (7, text("b"))], key=repr)
