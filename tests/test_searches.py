@@ -111,3 +111,21 @@ def test_hub_blocks_cover_the_lists(spark, tiny):
     blocks = rn.adjacency_blocks("nation_1", "customer_1", 4)
     assert blocks.selectExpr("max(size(nbrs))").first()[0] <= 4
     assert blocks.selectExpr("sum(size(nbrs))").first()[0] == rn.between("customer_1", "nation_1").count()
+
+
+def test_core_order_is_the_same_for_small_and_large_networks(spark):
+    import random
+    from types import SimpleNamespace
+
+    from typednet.plans.order import core_order
+
+    rnd = random.Random(5)
+    clique = [(f"v{i}", f"v{j}") for i in range(8) for j in range(8)]  # core 8
+    loose = [(f"u{i}", f"v{rnd.randrange(6)}") for i in range(12) for _ in range(3)]
+    tail = [("t1", "t2"), ("t3", "t2"), ("alone", "end")]
+    ab = spark.createDataFrame(sorted({*clique, *loose, *tail}), "a string, b string")
+    rn = SimpleNamespace(lists={("a", "b"): ab})
+    rows = [sorted(map(tuple, core_order(rn, small=k).select("role", "vid", "core", "rank").collect())) for k in (10**6, 0)]
+    assert rows[0] == rows[1] and {r[2] for r in rows[0]} >= {1, 3, 8}
+    empty = SimpleNamespace(lists={("a", "b"): ab.limit(0)})
+    assert core_order(empty, small=-1).count() == 0

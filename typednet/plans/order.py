@@ -85,8 +85,9 @@ def peel(n: int, u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def core_order(rn: RoleNetwork, small: int = SMALL_EDGES) -> DataFrame:
     """(role, vid, core, rank): a degeneracy order, vid as string.
 
-    Small networks are peeled in one executor task. Larger ones are peeled by DataFrame rounds whose
-    threshold doubles while nothing qualifies: an order within twice the degeneracy, still a valid order.
+    Small networks are peeled in one executor task, larger ones by DataFrame rounds with the same rule:
+    the threshold rises to the least live degree when nothing qualifies, and the vertices of a round are
+    ranked by role and vid. Both give the same rows.
     """
     edges = edges_of(rn)
     if edges.count() <= small:
@@ -100,26 +101,32 @@ def core_order(rn: RoleNetwork, small: int = SMALL_EDGES) -> DataFrame:
 
         return edges.withColumn("one", F.lit(1)).groupBy("one").applyInArrow(one, "role string, vid string, core long, rank long")
     live = checkpointed(edges)
-    out, level, base = None, 1, 0
+    ends_of = lambda df: df.select(F.col("ra").alias("role"), F.col("a").alias("vid")).union(df.select("rb", "b"))
+    out, alone, level, done, rounds = None, None, 0, 0, 0
     while True:
-        ends = live.select(F.col("ra").alias("role"), F.col("a").alias("vid")).union(live.select("rb", "b"))
-        degree = ends.groupBy("role", "vid").agg(F.count("*").alias("d"))
-        low = checkpointed(degree.where(F.col("d") <= level).select("role", "vid"))
-        n = low.count()
-        if not n:
-            if live.isEmpty():
-                return out
-            level *= 2
+        ends = ends_of(live)
+        degree = checkpointed(ends.groupBy("role", "vid").agg(F.count("*").alias("d")))
+        low = degree.where(F.col("d") <= level).select("role", "vid")
+        # the places of a round: ids of a global sort, then offsets by sorted partition
+        placed = checkpointed((low if alone is None else low.union(alone)).orderBy("role", "vid").withColumn("at", F.monotonically_increasing_id()))
+        counts = sorted(placed.groupBy(F.shiftright("at", 33).alias("part")).count().collect())
+        if not counts:
+            least = degree.agg(F.min("d")).first()[0]
+            if least is None:
+                return out if out is not None else placed.select("role", "vid", F.lit(0).cast("long").alias("core"), F.col("at").alias("rank"))
+            level = least
             continue
-        ranked = low.select("role", "vid", F.lit(level).cast("long").alias("core"), (F.lit(base) + F.xxhash64("role", "vid").bitwiseAND(F.lit((1 << 40) - 1))).alias("rank"))
-        base += 1 << 40
-        gone_a, gone_b = low.select(F.col("role").alias("ra"), F.col("vid").alias("a")), low.select(F.col("role").alias("rb"), F.col("vid").alias("b"))
-        rest = live.join(gone_a, ["ra", "a"], "left_anti").join(gone_b, ["rb", "b"], "left_anti").select("ra", "a", "rb", "b")
-        live = checkpointed(rest)
-        # vertices whose last edges went with others are ranked when they are seen no more
-        left = ends.join(low, ["role", "vid"], "left_anti").distinct()
-        still = live.select(F.col("ra").alias("role"), F.col("a").alias("vid")).union(live.select("rb", "b")).distinct()
-        alone = left.join(still, ["role", "vid"], "left_anti").select("role", "vid", F.lit(level).cast("long").alias("core"), (F.lit(base) + F.xxhash64("role", "vid").bitwiseAND(F.lit((1 << 40) - 1))).alias("rank"))
-        base += 1 << 40
-        step = checkpointed(ranked.union(alone))
+        starts = []
+        for part, n in counts:
+            starts.append((part, done))
+            done += n
+        begin = edges.sparkSession.createDataFrame(starts, "part long, begin long")
+        step = placed.join(F.broadcast(begin), F.shiftright("at", 33) == F.col("part")).select("role", "vid", F.lit(level).cast("long").alias("core"), (F.col("begin") + F.col("at").bitwiseAND(F.lit((1 << 33) - 1))).alias("rank"))
+        rounds += 1
         out = step if out is None else out.union(step)
+        if rounds % 16 == 0:  # keeps the plan short
+            out = checkpointed(out)
+        gone_a, gone_b = low.select(F.col("role").alias("ra"), F.col("vid").alias("a")), low.select(F.col("role").alias("rb"), F.col("vid").alias("b"))
+        live = checkpointed(live.join(gone_a, ["ra", "a"], "left_anti").join(gone_b, ["rb", "b"], "left_anti").select("ra", "a", "rb", "b"))
+        # vertices whose last edges went with others have no edges left to be seen by: they fall in the next round
+        alone = checkpointed(degree.where(F.col("d") > level).select("role", "vid").join(ends_of(live).distinct(), ["role", "vid"], "left_anti"))
