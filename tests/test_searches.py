@@ -129,3 +129,9 @@ def test_core_order_is_the_same_for_small_and_large_networks(spark):
     assert rows[0] == rows[1] and {r[2] for r in rows[0]} >= {1, 3, 8}
     empty = SimpleNamespace(lists={("a", "b"): ab.limit(0)})
     assert core_order(empty, small=-1).count() == 0
+
+
+def test_asof_over_whole_tables(spark, tiny, duck):
+    df = queries.QUERIES["ops_asof_event_order_whole"](spark, tiny)
+    same_rows(df, duck, queries.SQL["ops_asof_event_order_whole"])
+    assert df.count() == spark.read.parquet(f"{tiny}/events.parquet").count() and df.where("order_id is not null").count() > 0

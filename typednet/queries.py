@@ -395,6 +395,15 @@ def _asof(spark, sf_dir):
 register("ops_asof_event_order", _asof, "with f as (select user_id as k, ts, event_id from events where event_id % 10 <> 0) select e.event_id, e.user_id as k, (select f.event_id from f where f.k = e.user_id and f.ts <= e.ts order by f.ts desc, f.event_id desc limit 1) as before_id from events e where e.event_id % 10 = 0")
 
 
+def _asof_whole(spark, sf_dir):
+    looks = _read(spark, sf_dir, "events").select("event_id", F.col("user_id").alias("k"), "ts")
+    facts = _read(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("ts2"), F.col("o_orderkey").alias("order_id"))
+    return rel.asof_last(looks, facts, "k", "ts", "ts2", ["order_id"]).select("event_id", "k", "order_id")
+
+
+register("ops_asof_event_order_whole", _asof_whole, "select e.event_id, e.user_id as k, (select o.o_orderkey from orders o where o.o_custkey = e.user_id and o.o_orderdate <= e.ts order by o.o_orderdate desc, o.o_orderkey desc limit 1) as order_id from events e")
+
+
 def _interval(spark, sf_dir):
     ev = _read(spark, sf_dir, "events")
     spans = _read(spark, sf_dir, "region").select(F.col("r_regionkey").cast("long").alias("span"), (F.col("r_regionkey") * 30.0).alias("lo"), (F.col("r_regionkey") * 30.0 + 45.0).alias("hi"))
