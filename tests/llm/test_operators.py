@@ -314,3 +314,19 @@ def test_packing_balances_cost():
     for _, _, n, s, _ in pieces:
         load[s] += packing.cost(n) if n < packing.CAPACITY else 0
     assert len(pieces) < 2 * 3000
+
+
+def test_jaccard_hot_bucket_in_parts(spark, monkeypatch):
+    """Texts that share one passage and little else: large buckets, dealt to cells of few texts."""
+    monkeypatch.setattr(jaccard_join, "TREE_ROWS", 8)
+    monkeypatch.setattr(jaccard_join, "LEADER_ROUNDS", 1)
+    rng = np.random.default_rng(21)
+    shared = [f"s{j}" for j in range(12)]
+    rows = []
+    for i in range(0, 120, 2):
+        own = [f"o{i}x{j}" for j in range(int(rng.integers(25, 35)))]
+        rows += [(i, " ".join(shared + own)), (i + 1, " ".join(shared + own[:-1]))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for num in (30, 80, 90):
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.jaccard_groups(df, 3, num, 100).collect()}
+        assert got == brute_groups(rows, 3, num)

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
+import time
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -12,6 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 U64 = np.uint64
 CHUNK_BYTES = 1 << 21  # text bytes that one round of array work looks at
+BATCH_BYTES = 8 << 20  # bytes of an Arrow batch, unless one row is longer
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,14 +36,70 @@ def new_folder(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
+@contextmanager
+def arrow_batches(spark: SparkSession, limit: int = BATCH_BYTES):
+    """Batches between the JVM and Python of at most so many bytes, for what is planned inside."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, str(limit))
+    try:
+        yield
+    finally:
+        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
+
+
 def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write df to the shared folder and read it back, so that a lost executor costs no recomputation."""
     spark = df.sparkSession
     path = new_folder(spark, tag)
-    df.write.parquet(path)
+    with arrow_batches(spark):
+        df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+# ---- memory of Python workers ---------------------------------------------------------------
+
+_released = [0.0]
+
+
+def release(pause: float = 0.0) -> None:
+    """Give free heap pages back to the system, unless that was done within `pause` seconds.
+
+    Workers live on from task to task; the allocators would keep the largest amount ever used.
+    """
+    if time.monotonic() - _released[0] >= pause:
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except AttributeError:  # another C library than glibc
+            pass
+        _released[0] = time.monotonic()
+
+
+def by_batches(work):
+    """A function for mapInArrow that leaves no free memory with its worker."""
+
+    def run(batches):
+        try:
+            yield from work(batches)
+        finally:
+            release()
+
+    return run
+
+
+def by_group(work):
+    """The same for applyInArrow."""
+
+    def run(group):
+        try:
+            return work(group)
+        finally:
+            release(0.5)
+
+    return run
+
+
 # ---- vectorised text work -------------------------------------------------------------------
 
 _rng = np.random.default_rng(20240229)
@@ -80,7 +140,9 @@ def text_chunks(arr: pa.Array | pa.ChunkedArray, limit: int = CHUNK_BYTES):
     """
     if isinstance(arr, pa.ChunkedArray):
         arr = arr.combine_chunks() if arr.num_chunks != 1 else arr.chunk(0)
-    arr = arr.cast(pa.large_binary()).fill_null(b"")
+    arr = arr.cast(pa.large_binary())
+    if arr.null_count:
+        arr = arr.fill_null(b"")
     if not len(arr):
         return
     _, off, data = arr.buffers()

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ALNUM, hash_words, lower_ascii, materialise, ragged, table, text_chunks
+from .common import ALNUM, by_batches, hash_words, lower_ascii, materialise, ragged, table, text_chunks
 
 WINDOW = 10
 SEGMENT_TOKENS = 1 << 20
@@ -75,7 +75,7 @@ def build_index(docs: DataFrame, vocabulary: np.ndarray | None = None, id_col: s
         if parts:
             yield segment(parts)
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(build, INDEX_SCHEMA)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(by_batches(build), INDEX_SCHEMA)
 
 
 class Segment:
@@ -201,7 +201,7 @@ def search_index(index: DataFrame, benchmark: list[tuple[object, str | None]], w
             for k in range(b.num_rows):
                 yield judge(Segment({n: b.column(n)[k].as_buffer() for n in b.schema.names}))
 
-    return index.mapInArrow(run, HIT_SCHEMA)
+    return index.mapInArrow(by_batches(run), HIT_SCHEMA)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW) -> DataFrame:

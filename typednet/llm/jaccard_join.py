@@ -31,11 +31,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_SPLIT, U64, hash_words, lower_ascii, materialise, mix64, shingle_hashes, table, text_chunks
+from .common import SPACE_SPLIT, U64, by_batches, by_group, hash_words, lower_ascii, materialise, mix64, shingle_hashes, table, text_chunks
 
 KAPPA_PCT = 15
-SHARD_POSTINGS = 1 << 22
-BLOCK_POSTINGS = 1 << 20
+SHARD_POSTINGS = 1 << 21
+BLOCK_POSTINGS = 1 << 19
+TREE_ROWS = 1 << 14  # most texts of one side of a tree: larger buckets are dealt to pairs of parts
 BITMAP_BITS = 1024
 FANOUT = 8
 LEADER_ROUNDS = 6
@@ -95,12 +96,15 @@ def _index_blocks(docs: DataFrame, k: int, rule: Rule, shards: int) -> DataFrame
         parts, meta, held = [], [], 0
 
         def pack(number):
-            info = np.array(meta, np.int64).reshape(-1, 4)
+            info = np.concatenate(meta)
             # scrambled once more: prefixes hold small hashes only, shards must not
             tok = mix64(np.concatenate(parts)) if parts else np.zeros(0, np.uint64)
-            doc = np.repeat(np.arange(len(parts)), [len(p) for p in parts])
+            doc = np.repeat(np.arange(len(parts), dtype=np.int32), [len(p) for p in parts])
+            narrow = np.uint16 if len(parts) < 65536 else np.uint32
+            parts.clear()
             order = np.argsort(tok, kind="stable")
             tok, doc = tok[order], doc[order]
+            del order
             cols = [[] for _ in range(8)]
 
             def row(*xs):
@@ -116,7 +120,6 @@ def _index_blocks(docs: DataFrame, k: int, rule: Rule, shards: int) -> DataFrame
                 # the top bits of a hash give its shard: shards are stretches of the sorted shingles
                 shard_of = ((tok[start] >> U64(32)) * U64(shards) >> U64(32)).astype(np.int64)
                 cut = np.searchsorted(shard_of, np.arange(shards + 1))
-                narrow = np.uint16 if len(parts) < 65536 else np.uint32
                 ends = np.append(start, len(tok))
                 for s in range(shards):
                     a, b = cut[s], cut[s + 1]
@@ -127,19 +130,19 @@ def _index_blocks(docs: DataFrame, k: int, rule: Rule, shards: int) -> DataFrame
 
         for b in batches:
             for first, data, offsets in text_chunks(b.column(1)):
-                ids = b.column(0).slice(first, len(offsets) - 1).to_pylist()
-                for i, s in zip(ids, _sets(data, offsets, k), strict=True):
-                    p = s[: int(rule.prefix(len(s)))]
-                    parts.append(p)
-                    meta.append((i, len(s), *_digest(s)))
-                    held += len(p) + 8
+                sets = _sets(data, offsets, k)
+                size = np.array([len(s) for s in sets], np.int64)
+                digests = np.array([_digest(s) for s in sets], np.int64).reshape(-1, 2)
+                meta.append(np.column_stack([b.column(0).slice(first, len(sets)).to_numpy(), size, digests]))
+                parts += [s[:n].copy() for s, n in zip(sets, rule.prefix(size).tolist(), strict=True)]
+                held += int(rule.prefix(size).sum()) + 8 * len(sets)
                 if held >= BLOCK_POSTINGS:
                     yield pack(number)
                     parts, meta, held, number = [], [], 0, number + 1
         if meta:
             yield pack(number)
 
-    return docs.mapInArrow(work, BLOCK_SCHEMA)
+    return docs.mapInArrow(by_batches(work), BLOCK_SCHEMA)
 
 
 def _shared_flags(tbl: pa.Table) -> pa.Table:
@@ -228,7 +231,7 @@ def _survivor_sets(docs: DataFrame, survivors: DataFrame, k: int, rule: Rule) ->
                     pa.array([_bitmap(x) for x in sets], pa.binary()),
                 ], names=["id", "n", "d1", "set", "prefix", "bitmap"])
 
-    made = docs.select("doc_id", "text", slot.alias("slot")).mapInArrow(work, "id long, n long, d1 long, set binary, prefix array<long>, bitmap binary")
+    made = docs.select("doc_id", "text", slot.alias("slot")).mapInArrow(by_batches(work), "id long, n long, d1 long, set binary, prefix array<long>, bitmap binary")
     # repeated rows would repeat their prefix shingles and push others out of the prefix
     return made.dropDuplicates(SET_KEY).join(survivors.select(F.col("doc_id").alias("id"), "n", "d1", "shared").dropDuplicates(SET_KEY), SET_KEY)
 
@@ -246,7 +249,7 @@ def _verify(pairs: DataFrame, sets: DataFrame, rule: Rule) -> DataFrame:
                 keep.append(rule.links(inter, len(sa) + len(sb) - inter))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return both.select("a", "b", "sa", "sb").mapInArrow(work, "a long, b long")
+    return both.select("a", "b", "sa", "sb").mapInArrow(by_batches(work), "a long, b long")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -309,32 +312,59 @@ class SignatureTree:
 
 
 def _tree_pairs(buckets: DataFrame, rule: Rule) -> DataFrame:
-    """Candidate pairs of each bucket: rows (token, comp, id, n, bitmap), sorted by token and component."""
+    """Candidate pairs of each bucket: rows (token, m, comp, id, n, bitmap), m the size of the bucket.
+
+    A bucket of more than TREE_ROWS texts is dealt into parts by id, and every two parts meet in a cell of
+    their own, so that no task holds more than two parts; inside a cell of two parts, pairs of one part
+    are left to that part's own cell.
+    """
+    parts = F.ceil(F.col("m") / F.lit(TREE_ROWS)).cast("long")
+    side = F.pmod(F.xxhash64("id"), F.col("parts"))
+    cells = F.transform(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1), lambda j: F.least("side", j) * F.col("parts") + F.greatest("side", j))
+    dealt = buckets.withColumn("parts", parts).withColumn("side", side).withColumn("cell", F.explode(cells))
 
-    def flush(rows):
-        if len(rows) < 2:
+    def flush(held):
+        if sum(x.num_rows for x in held) < 2:
             return None
-        bm = np.frombuffer(b"".join(r[4] for r in rows), np.uint8).reshape(len(rows), -1).view(np.uint64)
-        n, comp, ids = (np.array([r[i] for r in rows], np.int64) for i in (3, 1, 2))
+        t = pa.Table.from_batches(held).combine_chunks()
+        comp, ids, n, side = (t.column(c).to_numpy() for c in ("comp", "id", "n", "side"))
+        raw = t.column("bitmap").chunk(0)
+        off = np.frombuffer(raw.buffers()[1], np.int32)[raw.offset : raw.offset + len(raw) + 1]
+        bm = np.frombuffer(raw.buffers()[2], np.uint8)[off[0] : off[-1]].reshape(len(raw), -1).view(np.uint64)
         i, j = SignatureTree(bm, n, comp).pairs(rule)
-        if not len(i):
-            return None
-        a, b = np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])
-        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+        if side[0] != side[-1] or (side != side[0]).any():
+            across = side[i] != side[j]
+            i, j = i[across], j[across]
+        return np.stack([np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])]) if len(i) else None
 
     def work(batches):
-        rows, token = [], None
+        held, key, out, size = [], None, [], 0
         for batch in batches:
-            for r in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
-                if r[0] != token:
-                    if (out := flush(rows)) is not None:
-                        yield out
-                    rows, token = [], r[0]
-                rows.append(r)
-        if (out := flush(rows)) is not None:
-            yield out
+            token, cell = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            cuts = np.concatenate([[0], np.flatnonzero((token[1:] != token[:-1]) | (cell[1:] != cell[:-1])) + 1, [len(token)]]).tolist()
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                if lo == hi:
+                    continue
+                if (token[lo], cell[lo]) != key:
+                    if (found := flush(held)) is not None:
+                        out.append(found)
+                        size += found.shape[1]
+                    held, key = [], (token[lo], cell[lo])
+                held.append(batch.slice(lo, hi - lo))
+                if size > 1 << 16:
+                    yield both(out)
+                    out, size = [], 0
+        if (found := flush(held)) is not None:
+            out.append(found)
+        if out:
+            yield both(out)
+
+    def both(out):
+        a, b = np.concatenate(out, axis=1)
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
-    return buckets.repartition("token").sortWithinPartitions("token", "comp", "n").select("token", "comp", "id", "n", "bitmap").mapInArrow(work, "a long, b long").where("a <> b").distinct()
+    ready = dealt.repartition("token", "cell").sortWithinPartitions("token", "cell", "comp", "n").select("token", "cell", "comp", "id", "n", "side", "bitmap")
+    return ready.mapInArrow(by_batches(work), "a long, b long").where("a <> b").distinct()
 
 
 def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -347,10 +377,10 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
     shards = max(1, int(size / 7 * prefix_share) // SHARD_POSTINGS + 1)
 
     blocks = materialise(_index_blocks(docs, k, rule, shards), "jaccard-blocks")
-    flags = blocks.where("shard >= 0").select("block", "shard", "tokens", "digest", "mixed").groupBy("shard").applyInArrow(_shared_flags, "block long, shard int, flags binary")
+    flags = blocks.where("shard >= 0").select("block", "shard", "tokens", "digest", "mixed").groupBy("shard").applyInArrow(by_group(_shared_flags), "block long, shard int, flags binary")
     none = F.lit(None).cast("binary")
     back = blocks.select("block", "shard", "run", "owner", "docs", none.alias("flags")).unionByName(flags.select("block", "shard", none.alias("run"), none.alias("owner"), none.alias("docs"), "flags"))
-    counted = materialise(back.groupBy("block").applyInArrow(_count_shared, "doc_id long, n long, d1 long, d2 long, shared long"), "jaccard-texts")
+    counted = materialise(back.groupBy("block").applyInArrow(by_group(_count_shared), "doc_id long, n long, d1 long, d2 long, shared long"), "jaccard-texts")
 
     classes = counted.where("n > 0").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("doc_id"), F.max("shared").alias("shared"), F.count("*").alias("copies"))
     classes = materialise(classes, "jaccard-classes")
@@ -361,8 +391,9 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
 
     # rarest first among survivors, then the classical prefix plus what kappa may differ by
     post = sets.select(*SET_KEY, F.explode("prefix").alias("token"))
-    df = post.groupBy("token").agg(F.count("*").alias("df"))
-    ranked = post.join(df, "token").groupBy(*SET_KEY).agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("t"))
+    # kept as a table: a join of two plain scans is one whose hot keys the optimizer can split
+    df = materialise(post.groupBy("token").agg(F.count("*").alias("df")).where("df > 1"), "jaccard-df")
+    ranked = post.join(df, "token", "left").groupBy(*SET_KEY).agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("t"))
     lead = F.expr(f"cast((({den - num} * n) div {den}) + {kappa('n')} - {kappa(least)} + 1 as int)")
     buckets = ranked.select(*SET_KEY, F.explode(F.slice("t", F.lit(1), lead)).alias("x")).where("x.df > 1").select(*SET_KEY, F.col("x.token").alias("token"))
     buckets = materialise(buckets.join(sets.select(*SET_KEY, (F.col("shared") / F.size("prefix")).alias("share")), SET_KEY), "jaccard-buckets")
@@ -373,8 +404,8 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
             held = buckets.withColumn("comp", F.col("id"))
         else:
             held = buckets.join(comps, "id", "left").withColumn("comp", F.coalesce("comp", "id"))
-        open_tokens = held.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("m")).where("lo <> hi")
-        held = materialise(held.join(open_tokens.select("token", "m"), "token"), "jaccard-open")
+        open_tokens = materialise(held.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("m")).where("lo <> hi").select("token", "m"), "jaccard-tokens")
+        held = materialise(held.join(open_tokens, "token"), "jaccard-open")
         rows, heavy = held.agg(F.count("*"), F.sum(F.when(F.col("m") > 64, F.col("m")))).first()
         if not rows:
             break
@@ -385,7 +416,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
         else:
             # the leader of a bucket: the text whose prefix is shared most, later by a seeded order
             rank = F.struct(F.col("share") if number == 0 else F.xxhash64("id", F.lit(number)), (-F.col("id")).alias("x"))
-            top = held.groupBy("token").agg(F.max_by(F.struct("id", "n", "comp"), rank).alias("lead"))
+            top = materialise(held.groupBy("token").agg(F.max_by(F.struct("id", "n", "comp"), rank).alias("lead")), "jaccard-leaders")
             near = held.join(top, "token").where((F.col("comp") != F.col("lead.comp")) & (F.least("n", "lead.n") * den >= F.greatest("n", "lead.n") * num))
             votes = near.groupBy("id", F.col("lead.id").alias("leader")).agg(F.count("*").alias("c"))
             pairs = votes.groupBy("id").agg(F.max_by("leader", F.struct("c", -F.col("leader"))).alias("leader")).select(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).distinct()
@@ -408,7 +439,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
                 sets_ = _sets(data, offsets, k)
                 yield pa.RecordBatch.from_arrays([pa.nulls(len(sets_), pa.int64()), pa.array([len(s) for s in sets_], pa.int64()), pa.nulls(len(sets_), pa.int64())], names=["doc_id", "n_shingles", "component_id"])
 
-    return out.unionByName(all_docs.where("doc_id is null").mapInArrow(sizes, "doc_id long, n_shingles long, component_id long"))
+    return out.unionByName(all_docs.where("doc_id is null").mapInArrow(by_batches(sizes), "doc_id long, n_shingles long, component_id long"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:

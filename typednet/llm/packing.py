@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_SPLIT, hash_spans, ragged, table, text_chunks, word_spans
+from .common import SPACE_SPLIT, by_batches, hash_spans, ragged, table, text_chunks, word_spans
 
 CAPACITY = 4096
 END_ID = 2
@@ -206,7 +206,7 @@ def pack_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str =
         if held:
             yield rows(ids, lengths, docids, serial)[0]
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(work, schema)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(by_batches(work), schema)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
