@@ -20,15 +20,16 @@ from pyspark.sql import functions as F
 
 from typednet import ship
 from typednet.llm import decontaminate, jaccard_join, line_dedup, packing, quality_rules
-from typednet.llm.common import materialise, table
+from typednet.llm.common import materialise, row_keys, table
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    # judged rows are kept as a table: a filter pushed below would repeat the rules' expressions many times over
-    judged = materialise(quality_rules.quality_rules(docs, keep=("lang", "source")), "pipeline-judged")
-    return judged.where("kept").select("doc_id", F.col("clean_text").alias("text"), "lang", "source", F.length("clean_text").cast("long").alias("n_chars"))
+    judged = quality_rules.quality_rules(docs, keep=("lang", "source"))
+    # rows pass a generator, which no filter is pushed through: it would repeat the rules' expressions many times over
+    rows = judged.select(F.explode(F.array(F.struct(*judged.columns))).alias("r")).where("r.kept")
+    return rows.select("r.doc_id", F.col("r.clean_text").alias("text"), "r.lang", "r.source", F.length("r.clean_text").cast("long").alias("n_chars"))
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -36,14 +37,9 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*COLUMNS)
 
 
-def keyed(docs: DataFrame, tag: str) -> DataFrame:
-    """The rows with row_key, written down so that every reader sees the same keys."""
-    return materialise(docs.select(*COLUMNS, F.monotonically_increasing_id().alias("row_key")), tag)
-
-
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
-    rows = keyed(docs, "pipeline-near-rows")
+    rows = row_keys(docs.select(*COLUMNS) if docs.columns != COLUMNS else docs)
     groups = jaccard_join.jaccard_groups(rows, k=5, num=80, den=100, id_col="row_key")
     # only rows of groups of several have another row's component
     others = groups.select(F.col("doc_id").alias("row_key"), "component_id")
@@ -57,7 +53,7 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
-    rows = keyed(docs, "pipeline-contamination-rows")
+    rows = row_keys(docs.select(*COLUMNS) if docs.columns != COLUMNS else docs)
     hits = decontaminate.decontaminate(rows, table(spark, sf_dir, "benchmark"), id_col="row_key").where("contaminated")
     gone = hits.select(F.col("doc_id").alias("row_key"))
     return rows.join(gone, "row_key", "left_anti").select(*COLUMNS)

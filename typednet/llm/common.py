@@ -12,6 +12,7 @@ from contextlib import contextmanager
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 U64 = np.uint64
 CHUNK_BYTES = 1 << 21  # text bytes that one round of array work looks at
@@ -54,7 +55,37 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     path = new_folder(spark, tag)
     with arrow_batches(spark):
         df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    kept = spark.read.schema(df.schema).parquet(path)
+    kept.kept_at = path
+    return kept
+
+
+def discard(spark: SparkSession, *tables: DataFrame | None) -> None:
+    """Delete tables of materialise that nothing reads any more, and shuffle files that no plan holds.
+
+    Shuffle files go when the driver's JVM notices that their plans are gone, which it otherwise does
+    only when its own memory runs short.
+    """
+    jvm = spark.sparkContext._jvm
+    for path in (t.kept_at for t in tables if t is not None):
+        place = jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+    jvm.System.gc()
+
+
+def row_keys(docs: DataFrame, key: str = "row_key") -> DataFrame:
+    """The rows with a key of each row's own (long), the same whenever the frame is read.
+
+    A plain scan of files gives them by file and place in the file, so nothing is copied; the file names
+    are numbered by a join. Any other plan is written down first.
+    """
+    if not docs._jdf.queryExecution().analyzed().getClass().getSimpleName() == "LogicalRelation":
+        return materialise(docs.select(*docs.columns, F.monotonically_increasing_id().alias(key)), "keyed-rows")
+    rows = docs.select(*docs.columns, F.col("_metadata.file_path").alias("__file"), F.col("_metadata.row_index").alias("__row"))
+    # one row per file of the input, of which the driver has a list for the scan anyway
+    files = sorted(r[0] for r in rows.select("__file").distinct().toLocalIterator())
+    numbers = docs.sparkSession.createDataFrame(list(enumerate(files)), "__number long, __name string")
+    return rows.join(numbers, rows["__file"] == numbers["__name"]).select(*docs.columns, (F.shiftleft("__number", 40) + F.col("__row")).alias(key))
 
 
 # ---- memory of Python workers ---------------------------------------------------------------

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_SPLIT, U64, by_batches, by_group, hash_words, lower_ascii, materialise, mix64, shingle_hashes, table, text_chunks
+from .common import SPACE_SPLIT, U64, by_batches, by_group, discard, hash_words, lower_ascii, materialise, mix64, shingle_hashes, table, text_chunks
 
 KAPPA_PCT = 15
 SHARD_POSTINGS = 1 << 21
@@ -258,16 +258,20 @@ def components(links: DataFrame) -> DataFrame:
     Each round every vertex takes the least label among its own and its neighbours', and then that
     label's own label, so that long chains shrink by doubling.
     """
+    spark = links.sparkSession
     both = materialise(links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), "links")
-    labels = materialise(both.groupBy(F.col("a").alias("id")).agg(F.least(F.min("b"), F.first("a")).alias("comp")), "labels")
+    labels = made = materialise(both.groupBy(F.col("a").alias("id")).agg(F.least(F.min("b"), F.first("a")).alias("comp")), "labels")
     while True:
         near = both.join(labels.select(F.col("id").alias("b"), "comp"), "b").groupBy("a").agg(F.min("comp").alias("m"))
         step = labels.join(near, labels["id"] == near["a"]).select("id", F.col("comp").alias("old"), F.least("comp", "m").alias("comp"))
         jump = labels.select(F.col("id").alias("comp"), F.col("comp").alias("over"))
-        new = materialise(step.join(jump, "comp", "left").select("id", "old", F.least("comp", F.coalesce("over", "comp")).alias("comp")), "labels")
-        if not new.where("old <> comp").limit(1).count():
-            return new.select("id", "comp")
-        labels = new.select("id", "comp")
+        before, made = made, materialise(step.join(jump, "comp", "left").select("id", "old", F.least("comp", F.coalesce("over", "comp")).alias("comp")), "labels")
+        labels = made.select("id", "comp")
+        if not made.where("old <> comp").limit(1).count():
+            discard(spark, both, before)
+            labels.kept_at = made.kept_at
+            return labels
+        discard(spark, before)
 
 
 class SignatureTree:
@@ -376,12 +380,15 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
     prefix_share = (den - num) / den + KAPPA_PCT / 100
     shards = max(1, int(size / 7 * prefix_share) // SHARD_POSTINGS + 1)
 
+    spark = docs.sparkSession
     blocks = materialise(_index_blocks(docs, k, rule, shards), "jaccard-blocks")
     flags = blocks.where("shard >= 0").select("block", "shard", "tokens", "digest", "mixed").groupBy("shard").applyInArrow(by_group(_shared_flags), "block long, shard int, flags binary")
     none = F.lit(None).cast("binary")
     back = blocks.select("block", "shard", "run", "owner", "docs", none.alias("flags")).unionByName(flags.select("block", "shard", none.alias("run"), none.alias("owner"), none.alias("docs"), "flags"))
     counted = materialise(back.groupBy("block").applyInArrow(by_group(_count_shared), "doc_id long, n long, d1 long, d2 long, shared long"), "jaccard-texts")
 
+    discard(spark, blocks)
+
     classes = counted.where("n > 0").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("doc_id"), F.max("shared").alias("shared"), F.count("*").alias("copies"))
     classes = materialise(classes, "jaccard-classes")
     kappa = lambda n: f"greatest(1, ceil({KAPPA_PCT} * ({n}) / 100.0))"
@@ -397,6 +404,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
     lead = F.expr(f"cast((({den - num} * n) div {den}) + {kappa('n')} - {kappa(least)} + 1 as int)")
     buckets = ranked.select(*SET_KEY, F.explode(F.slice("t", F.lit(1), lead)).alias("x")).where("x.df > 1").select(*SET_KEY, F.col("x.token").alias("token"))
     buckets = materialise(buckets.join(sets.select(*SET_KEY, (F.col("shared") / F.size("prefix")).alias("share")), SET_KEY), "jaccard-buckets")
+    discard(spark, df)
 
     links, comps, fruitful = None, None, True
     for number in range(LEADER_ROUNDS + 1):
@@ -409,6 +417,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
         rows, heavy = held.agg(F.count("*"), F.sum(F.when(F.col("m") > 64, F.col("m")))).first()
         if not rows:
             break
+        top = None
         last = number == LEADER_ROUNDS or (number > 0 and not heavy) or not fruitful
         if last:
             bitmaps = sets.select(*SET_KEY, "bitmap")
@@ -423,9 +432,11 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, i
         found = materialise(_verify(pairs, sets, rule), "jaccard-links")
         fruitful = found.count() * 20 >= held.select("id").distinct().count()
         links = found if links is None else links.union(found)
-        comps = components(links)
+        old, comps = comps, components(links)
+        discard(spark, open_tokens, held, top, old)
         if last:
             break
+    discard(spark, sets, buckets)
 
     own = classes.where("copies > 1").select("n", "d1", "d2", F.col("doc_id").alias("rep"))
     out = counted.join(own, ["n", "d1", "d2"], "left").withColumn("rep", F.coalesce("rep", "doc_id"))
