@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 
 U64 = np.uint64
 CHUNK_BYTES = 1 << 21  # text bytes that one round of array work looks at
+NAMES_BYTES = 32 << 20  # of file names, to be broadcast
 BATCH_BYTES = 8 << 20  # bytes of an Arrow batch, unless one row is longer
 
 
@@ -76,16 +77,21 @@ def discard(spark: SparkSession, *tables: DataFrame | None) -> None:
 def row_keys(docs: DataFrame, key: str = "row_key") -> DataFrame:
     """The rows with a key of each row's own (long), the same whenever the frame is read.
 
-    A plain scan of files gives them by file and place in the file, so nothing is copied; the file names
-    are numbered by a join. Any other plan is written down first.
+    A plain scan of files gives them by file and place in the file, so nothing is copied; the numbers of
+    the files are broadcast, if their names take at most NAMES_BYTES. Any other plan is written down first.
     """
-    if not docs._jdf.queryExecution().analyzed().getClass().getSimpleName() == "LogicalRelation":
-        return materialise(docs.select(*docs.columns, F.monotonically_increasing_id().alias(key)), "keyed-rows")
-    rows = docs.select(*docs.columns, F.col("_metadata.file_path").alias("__file"), F.col("_metadata.row_index").alias("__row"))
-    # one row per file of the input, of which the driver has a list for the scan anyway
-    files = sorted(r[0] for r in rows.select("__file").distinct().toLocalIterator())
-    numbers = docs.sparkSession.createDataFrame(list(enumerate(files)), "__number long, __name string")
-    return rows.join(numbers, rows["__file"] == numbers["__name"]).select(*docs.columns, (F.shiftleft("__number", 40) + F.col("__row")).alias(key))
+    if docs._jdf.queryExecution().analyzed().getClass().getSimpleName() == "LogicalRelation":
+        rows = docs.select(*docs.columns, F.col("_metadata.file_path").alias("__file"), F.col("_metadata.row_index").alias("__row"))
+        names, held = [], 0
+        for r in rows.select("__file").distinct().toLocalIterator():
+            names.append(r[0])
+            held += len(r[0])
+            if held > NAMES_BYTES:
+                break
+        else:
+            numbers = docs.sparkSession.createDataFrame(list(enumerate(sorted(names))), "__number long, __name string")
+            return rows.join(F.broadcast(numbers), rows["__file"] == numbers["__name"]).select(*docs.columns, (F.shiftleft("__number", 40) + F.col("__row")).alias(key))
+    return materialise(docs.select(*docs.columns, F.monotonically_increasing_id().alias(key)), "keyed-rows")
 
 
 # ---- memory of Python workers ---------------------------------------------------------------
