@@ -10,7 +10,8 @@ whose block is the HTTP head alone. Payloads below min_bytes are always response
 
 Defined results: a null html is an empty payload; a null url is written as "urn:none"; a row without
 a page_id is written as a response of its own and refers to nothing; rows that repeat a page_id with
-an equal payload are all responses if it is the smallest; extra columns are ignored.
+an equal payload are all responses if it is the smallest; a payload of any length is one record and one
+read; extra columns are ignored; an empty table writes no archive and gives no rows.
 """
 
 from __future__ import annotations
@@ -24,11 +25,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, new_folder, table
+from .common import by_batches, materialise, new_folder, table
 
 FILE_BYTES = 64 << 20  # a new archive begins beyond this size
 READ_BYTES = 8 << 20  # most bytes of one read, unless a record is longer
 GAP_BYTES = 64 << 10  # bytes between selected records that are read rather than skipped
+TASK_BYTES = 4 * READ_BYTES  # archive bytes of one reading task
+MAX_TASKS = 100_000
 
 INDEX_SCHEMA = "page_id long, file string, offset long, length long, url string, digest string, record_type string"
 RECORD_SCHEMA = "page_id long, url string, record_type string, payload_bytes long, payload_digest string, refers_to long"
@@ -96,6 +99,7 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0) -> DataFra
     sized = F.octet_length("html") >= min_bytes
     # only digests that more than one page has: partial sums make a hot payload one row per task
     shared = rows.where(sized & F.col("page_id").isNotNull()).groupBy("sha").agg(F.min("page_id").alias("first_id"), F.count("*").alias("n")).where("n > 1").drop("n")
+    shared = materialise(shared, "warc-shared")  # a join of two plain scans, whose hot payloads the optimizer can split
     known = rows.join(shared, "sha", "left").select(
         "page_id", "url", "html", "sha",
         F.when(sized & (F.col("first_id") < F.col("page_id")), F.col("first_id")).alias("refers_to"),
@@ -133,7 +137,7 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0) -> DataFra
         if out is not None:
             out.close()
 
-    return materialise(known.mapInArrow(write, INDEX_SCHEMA), "warc-index")
+    return materialise(known.mapInArrow(by_batches(write), INDEX_SCHEMA), "warc-index")
 
 
 def read_records(index: DataFrame, folder: str, with_payload: bool = False) -> DataFrame:
@@ -182,9 +186,13 @@ def read_records(index: DataFrame, folder: str, with_payload: bool = False) -> D
         if handle is not None:
             handle.close()
 
-    # a stretch of one file goes to one task, so that neighbours can share a read
+    # a stretch of one file goes to one task, so that neighbours can share a read; as many tasks as the
+    # archives need, not as the small index rows would
     stretch = F.floor(F.col("offset") / F.lit(READ_BYTES))
-    return index.select("file", "offset", "length", stretch.alias("s")).repartition("file", "s").sortWithinPartitions("file", "offset").select("file", "offset", "length").mapInArrow(read, schema)
+    total = index.agg(F.sum("length")).first()[0] or 0
+    tasks = min(MAX_TASKS, max(index.sparkSession.sparkContext.defaultParallelism, -(-total // TASK_BYTES)))
+    placed = index.select("file", "offset", "length", stretch.alias("s")).repartition(tasks, "file", "s").sortWithinPartitions("file", "offset")
+    return placed.select("file", "offset", "length").mapInArrow(by_batches(read), schema)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
