@@ -2,9 +2,9 @@
 
 Native: DataFrame functions only. Lines are grouped by (host, 128-bit line hash) with map-side sums; a line of a
 page counts once. The boilerplate lines of a host, at most (mean lines per page / ratio) of them, are
-gathered to one row per host and joined to its pages; the join's strategy is left to the optimizer,
-which broadcasts that side only when its measured size is below the session's limit and splits hot
-hosts otherwise.
+gathered to one row per host and kept as a table: its size is measured before the join to the pages, which
+the optimizer plans as a broadcast below the session's limit (no text is moved then) and as a sort-merge
+join with split hot hosts beyond it.
 
 With a ratio of their own, long lines (LONG_WORDS words or more) are judged by it, and exact copies of a page
 count as one page there, so that a page's own text does not become boilerplate by being copied. Short
@@ -12,7 +12,9 @@ lines recur in ordinary texts and keep the other ratio. The registered query use
 SQL does; the pipeline sets both.
 
 Defined results: a null text is empty and stays null; a null host is a host of its own; lines without
-a word are never dropped; repeated rows are pages of their own; an empty table gives no rows.
+a word are never dropped; repeated rows are pages of their own; a line on exactly the ratio of the pages stays; very
+long texts are judged whole; an empty table gives no rows. All columns of the input are returned, but columns named n_lines or
+n_dropped give way to the operator's own.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import materialise, table
 
 RATIO = 0.05  # a line on more than this share of a host's pages is dropped
 MIN_PAGES = 5  # and on at least so many pages
@@ -78,23 +80,19 @@ def boilerplate_lines(pages: DataFrame, host_col: str = "source", text_col: str
 
 def line_dedup(pages: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = RATIO, min_pages: int = MIN_PAGES, long_ratio: float | None = None) -> DataFrame:
     """All columns of pages, with the text cleaned, and n_lines and n_dropped."""
-    bad = boilerplate_lines(pages, host_col, text_col, ratio, min_pages, long_ratio)
-    cols = [F.col(c) for c in pages.columns if c != text_col]
-    host = pages[host_col].cast("string")
-    joined = pages.join(bad, host.eqNullSafe(bad["host"]), "left")
-    lines = F.split(F.col(text_col), "\n")
-    kept = F.filter(lines, lambda x: ~(has_word(x) & F.array_contains(F.col("flagged"), line_key(x))))
-    cleaned = joined.select(
-        *cols,
-        F.col(text_col).alias("__old"),
-        F.when(F.col("flagged").isNull(), lines).otherwise(kept).alias("__kept"),
-    )
+    found = boilerplate_lines(pages, host_col, text_col, ratio, min_pages, long_ratio)
+    bad = materialise(found.select(F.col("host").alias("__host"), F.col("flagged").alias("__flagged")), "line-boilerplate")
+    # the input's columns travel in one struct, whatever their names
+    rows = pages.select(F.struct(*pages.columns).alias("__row"), F.col(host_col).cast("string").alias("__of"), F.split(F.col(text_col), "\n").alias("__lines"))
+    joined = rows.join(bad, F.col("__of").eqNullSafe(F.col("__host")), "left")
+    kept = F.filter("__lines", lambda x: ~(has_word(x) & F.array_contains(F.col("__flagged"), line_key(x))))
+    cleaned = joined.select("__row", "__lines", F.when(F.col("__flagged").isNull(), F.col("__lines")).otherwise(kept).alias("__kept"))
+    own = ("n_lines", "n_dropped")
     return cleaned.select(
-        *[F.col(c) for c in pages.columns if c != text_col],
-        F.array_join("__kept", "\n").alias(text_col),
-        F.coalesce(F.size(F.split("__old", "\n")), F.lit(0)).cast("long").alias("n_lines"),
-        F.when(F.col("__old").isNull(), 0).otherwise(F.size(F.split("__old", "\n")) - F.size("__kept")).cast("long").alias("n_dropped"),
-    ).select(*pages.columns, "n_lines", "n_dropped")
+        *[F.array_join("__kept", "\n").alias(c) if c == text_col else F.col(f"__row.`{c}`").alias(c) for c in pages.columns if c not in own],
+        F.when(F.col("__lines").isNull(), 0).otherwise(F.size("__lines")).cast("long").alias("n_lines"),
+        F.when(F.col("__lines").isNull(), 0).otherwise(F.size("__lines") - F.size("__kept")).cast("long").alias("n_dropped"),
+    )
 
 
 def query(spark, sf_dir: str) -> DataFrame:
