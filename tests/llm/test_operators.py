@@ -314,6 +314,17 @@ def test_packing_balances_cost():
     for _, _, n, s, _ in pieces:
         load[s] += packing.cost(n) if n < packing.CAPACITY else 0
     assert len(pieces) < 2 * 3000
+    # sequences of several pieces: as balanced as packing.cost allows, far from what filling in order gives
+    mixed = np.array([load[s] for s, k in collections.Counter(s for *_, s, _ in pieces).items() if k > 1])
+    spread = mixed.std() / mixed.mean()
+    lengths = np.array([n for _, _, n, _, _ in pieces if n < packing.CAPACITY])
+    order, filled = rng.permutation(lengths), [[]]
+    for n in order:
+        if sum(filled[-1]) + n > packing.CAPACITY:
+            filled.append([])
+        filled[-1].append(n)
+    plain = np.array([sum(packing.cost(n) for n in f) for f in filled])
+    assert spread < 0.7 * plain.std() / plain.mean()
 
 
 def test_jaccard_hot_bucket_in_parts(spark, monkeypatch):
@@ -330,3 +341,37 @@ def test_jaccard_hot_bucket_in_parts(spark, monkeypatch):
     for num in (30, 80, 90):
         got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.jaccard_groups(df, 3, num, 100).collect()}
         assert got == brute_groups(rows, 3, num)
+
+
+def test_near_matches_against_brute_force(spark, monkeypatch):
+    """Proximity: every word of a window within `slack` places of its own, in benchmark blocks of two phrases."""
+    monkeypatch.setattr(decontaminate, "MAX_PHRASES", 2)
+    rng = np.random.default_rng(5)
+    vocab = [f"v{j}" for j in range(6)]
+    docs = [(i, " ".join(rng.choice(vocab, int(rng.integers(0, 30))))) for i in range(40)] + [(None, "v0 v1 v2 v3"), (50, None)]
+    items = [("a", "v0 v1 v2 v3 v4"), ("b", "v5 v4 v3"), ("c", "v1"), ("d", None), ("a2", "v0 v1 v2 v3")]
+    index = decontaminate.build_index(spark.createDataFrame(docs, "doc_id long, text string"))
+    for slack in (0, 1, 2):
+        got = sorted(((r.doc_id, r.item_id, r.position, r.exact) for r in decontaminate.find_matches(index, items, 4, slack).collect()), key=repr)
+        want = set()
+        for i, t in docs:
+            w = words(t)
+            for item, text in items:
+                b = words(text)
+                n = min(4, len(b))
+                for g in {tuple(b[j : j + n]) for j in range(len(b) - n + 1)} if b else ():
+                    for at in range(-slack, len(w) + slack):
+                        near = lambda j, d: 0 <= at + j + d < len(w) and w[at + j + d] == g[j]  # noqa: B023, E731
+                        if all(any(near(j, d) for d in range(-slack, slack + 1)) for j in range(n)):
+                            want.add((i, item, at, all(near(j, 0) for j in range(n))))
+        assert set(got) >= want and {x[:3] for x in got} == {x[:3] for x in want}
+        assert [x for x in got if x[3]] == sorted((x for x in want if x[3]), key=repr)
+
+
+def test_line_dedup_with_clashing_columns(spark):
+    rows = [(i, "a b c\nown %d" % i if i < 8 else None, "h" if i % 2 else None, 1, 2, 3, 4, 5) for i in range(10)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, flagged int, host int, n_lines int, pages int, n int")
+    out = line_dedup.line_dedup(df, ratio=0.3, min_pages=2)
+    assert out.columns == ["doc_id", "text", "source", "flagged", "host", "pages", "n", "n_lines", "n_dropped"]
+    got = {r.doc_id: r for r in out.collect()}
+    assert got[1].text == "own 1" and got[2].text == "own 2" and got[1].n_dropped == 1 and got[3].flagged == 1 and got[9].text is None and got[9].n_lines == 0

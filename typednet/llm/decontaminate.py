@@ -7,11 +7,12 @@ over every segment: each phrase starts from the postings of its rarest term ther
 less that term's offset, are intersected with the postings of the next rarest term, and so on.
 
 The phrases are the stated query set: the distinct windows of the benchmark, at most MAX_PHRASES in
-one broadcast block; a larger benchmark is searched block by block.
+one broadcast block; a larger benchmark is searched block by block, and a task holds one block at a time.
+find_matches gives the places themselves, and with a slack near matches too (proximity).
 
 Defined results: a null text has no words; an item without words matches nothing; equal items are
 counted each; repeated document rows are judged each; extra columns are ignored. A row with a null
-id is judged too. An empty benchmark hits nothing.
+id is judged too. A very long text is one segment's. An empty benchmark hits nothing; no documents give no rows.
 """
 
 from __future__ import annotations
@@ -89,8 +90,9 @@ class Segment:
     def search(self, phrases: np.ndarray, sizes: np.ndarray, slack: int = 0) -> tuple[np.ndarray, np.ndarray]:
         """(phrase, position of its first word) of all occurrences.
 
-        phrases: term hashes, one phrase per row, `sizes` words in each. With slack, every term may stand
-        up to so many words before or after its place relative to the rarest term (proximity).
+        phrases: term hashes, one phrase per row, `sizes` words in each. With slack, a phrase stands at a
+        position if every term has an occurrence at most so many words before or after its place; which
+        term is rarest only decides where the search begins.
         """
         none = np.zeros(0, np.int64), np.zeros(0, np.int64)
         if not len(self.terms) or not len(phrases):
@@ -115,7 +117,10 @@ class Segment:
             n = df[lead_code[span]]
             which = np.repeat(span, n)
             start = self.positions[ragged(self.term_at[lead_code[span]], n)].astype(np.int64) - np.repeat(lead[span], n)
-            ok = start >= 0
+            if slack:
+                shift = np.arange(-slack, slack + 1)
+                which, start = np.repeat(which, len(shift)), (start[:, None] + shift).ravel()
+            ok = start >= -slack
             which, start = which[ok], start[ok]
             for r in range(1, phrases.shape[1]):
                 place = rarity[which, r]
@@ -124,7 +129,7 @@ class Segment:
                 target = np.maximum(start + place - slack, 0)
                 i = np.searchsorted(self.keys, base | target)
                 got = self.keys[np.minimum(i, len(self.keys) - 1)]
-                hit = ~want | ((i < len(self.keys)) & (got >= (base | target)) & (got <= (base | (start + place + slack))))
+                hit = ~want | ((i < len(self.keys)) & (got >= (base | target)) & (got <= base + start + place + slack))
                 which, start = which[hit], start[hit]
                 if not len(which):
                     break
@@ -159,35 +164,54 @@ def benchmark_windows(rows: list[tuple[object, str | None]], window: int = WINDO
 
 
 HIT_SCHEMA = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
+MATCH_SCHEMA = "doc_id long, item_id string, position long, exact boolean"
+
+
+class QuerySet:
+    """Windows of a benchmark in broadcast blocks of at most MAX_PHRASES, which a task holds one at a time."""
+
+    def __init__(self, spark, benchmark: list[tuple[object, str | None]], window: int):
+        phrases, sizes, link_item, link_phrase, names = benchmark_windows(benchmark, window)
+        order = np.argsort(link_phrase, kind="stable")
+        link_item, link_at = link_item[order], np.searchsorted(link_phrase[order], np.arange(len(phrases) + 1))
+        self.names = spark.sparkContext.broadcast(names)
+        self.blocks = []
+        for lo in range(0, len(phrases), MAX_PHRASES):
+            hi = min(lo + MAX_PHRASES, len(phrases))
+            self.blocks.append(spark.sparkContext.broadcast((phrases[lo:hi], sizes[lo:hi], link_item[link_at[lo] : link_at[hi]], link_at[lo : hi + 1] - link_at[lo])))
+
+    def each(self):
+        for block in self.blocks:
+            yield block.value
+            if len(self.blocks) > 1:
+                del block._value  # read again from the executor's copy when it is next needed
+
+
+def _linked_items(doc, which, link_item, link_at):
+    """Distinct doc << 32 | item of the phrases found."""
+    pair = np.unique(doc << 32 | which)
+    p = pair & 0xFFFFFFFF
+    n = link_at[p + 1] - link_at[p]
+    return np.unique(np.repeat(pair >> 32, n) << 32 | link_item[ragged(link_at[p], n)])
 
 
 def search_index(index: DataFrame, benchmark: list[tuple[object, str | None]], window: int = WINDOW) -> DataFrame:
     """Per indexed document: words inside benchmark windows and the items these windows come from."""
-    phrases, sizes, link_item, link_phrase, names = benchmark_windows(benchmark, window)
-    order = np.argsort(link_phrase, kind="stable")
-    link_item, link_at = link_item[order], np.searchsorted(link_phrase[order], np.arange(len(phrases) + 1))
-    told = index.sparkSession.sparkContext.broadcast((phrases, sizes, link_item, link_at, names))
+    asked = QuerySet(index.sparkSession, benchmark, window)
 
     def judge(seg: Segment):
-        phrases, sizes, link_item, link_at, names = told.value
         n_docs = len(seg.doc_ids)
-        which, start = [], []
-        for lo in range(0, len(phrases), MAX_PHRASES):
-            p, s = seg.search(phrases[lo : lo + MAX_PHRASES], sizes[lo : lo + MAX_PHRASES])
-            which.append(p + lo)
-            start.append(s)
-        which, start = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (which, start))
-        doc = np.searchsorted(seg.doc_at, start, side="right") - 1
-        # words covered by any occurrence, from the starts and ends of intervals
         size = int(seg.doc_at[-1] + seg.doc_words[-1] + GAP + 1) if n_docs else 1
-        edge = np.bincount(start, minlength=size) - np.bincount(start + sizes[which] if len(which) else start, minlength=size)
+        edge, items = np.zeros(size, np.int64), np.zeros(0, np.int64)
+        for phrases, sizes, link_item, link_at in asked.each():
+            which, start = seg.search(phrases, sizes)
+            if len(which):
+                # words covered by any occurrence, from the starts and ends of intervals
+                edge += np.bincount(start, minlength=size) - np.bincount(start + sizes[which], minlength=size)
+                items = np.union1d(items, _linked_items(np.searchsorted(seg.doc_at, start, side="right") - 1, which, link_item, link_at))
         covered = np.concatenate([[0], np.cumsum(np.cumsum(edge) > 0)])
         n_hit = covered[seg.doc_at + seg.doc_words] - covered[seg.doc_at]
-        pair = np.unique(doc << 32 | which) if len(which) else np.zeros(0, np.int64)
-        p = pair & 0xFFFFFFFF
-        n = link_at[p + 1] - link_at[p] if len(p) else p
-        items = np.unique(np.repeat(pair >> 32, n) << 32 | link_item[ragged(link_at[p], n)]) if len(p) else p
-        owner = items >> 32
+        owner, names = items >> 32, asked.names.value
         n_items = np.bincount(owner, minlength=n_docs)[:n_docs]
         sha = np.full(n_docs, hashlib.sha256(b"").hexdigest(), object)
         for d in np.unique(owner).tolist():
@@ -196,22 +220,52 @@ def search_index(index: DataFrame, benchmark: list[tuple[object, str | None]], w
         cols = [pa.array(seg.doc_ids, mask=seg.id_null), pa.array(seg.doc_words.astype(np.int64)), pa.array(n_hit.astype(np.int64)), pa.array(n_items.astype(np.int64)), pa.array(sha, pa.string()), pa.array(n_hit > 0)]
         return pa.RecordBatch.from_arrays(cols, names=[x.split()[0] for x in HIT_SCHEMA.split(", ")])
 
+    return _over_segments(index, judge, HIT_SCHEMA)
+
+
+def find_matches(index: DataFrame, benchmark: list[tuple[object, str | None]], window: int = WINDOW, slack: int = 0) -> DataFrame:
+    """One row per place where a window of an item stands: doc_id, item_id, position (words before it), exact.
+
+    With slack, windows count whose words each stand at most so many places off; exact tells which have none off.
+    A near window's position may lie up to `slack` words before the document's first.
+    """
+    if not 0 <= slack <= GAP // 2:
+        raise ValueError(f"slack is at most {GAP // 2}: documents lie {GAP} positions apart")
+    asked = QuerySet(index.sparkSession, benchmark, window)
+
+    def matches(seg: Segment):
+        found = [[], [], [], []]
+        for phrases, sizes, link_item, link_at in asked.each():
+            which, start = seg.search(phrases, sizes, slack)
+            sure = np.isin(which << 40 | start + slack, (lambda w, s: w << 40 | s + slack)(*seg.search(phrases, sizes))) if slack else np.ones(len(which), bool)
+            n = link_at[which + 1] - link_at[which]
+            doc = np.repeat(np.maximum(np.searchsorted(seg.doc_at, start + slack, side="right") - 1, 0), n)
+            for c, x in zip(found, (doc, link_item[ragged(link_at[which], n)], np.repeat(start, n) - seg.doc_at[doc], np.repeat(sure, n)), strict=True):
+                c.append(x)
+        doc, item, at, sure = (np.concatenate(c) if c else np.zeros(0, np.int64) for c in found)
+        names = asked.names.value
+        cols = [pa.array(seg.doc_ids[doc], mask=seg.id_null[doc]), pa.array([names[i] for i in item.tolist()], pa.string()), pa.array(at, pa.int64()), pa.array(sure.astype(bool))]
+        return pa.RecordBatch.from_arrays(cols, names=[x.split()[0] for x in MATCH_SCHEMA.split(", ")])
+
+    return _over_segments(index, matches, MATCH_SCHEMA).distinct()
+
+
+def _over_segments(index: DataFrame, answer, schema: str) -> DataFrame:
     def run(batches):
         for b in batches:
             for k in range(b.num_rows):
-                yield judge(Segment({n: b.column(n)[k].as_buffer() for n in b.schema.names}))
+                yield answer(Segment({n: b.column(n)[k].as_buffer() for n in b.schema.names}))
 
-    return index.mapInArrow(by_batches(run), HIT_SCHEMA)
+    return index.mapInArrow(by_batches(run), schema)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW) -> DataFrame:
-    """Index the documents, keep the index in the shared folder, and search the benchmark's windows in it.
+    """Index all words of the documents, keep the index in the shared folder, and search the benchmark's windows in it.
 
     The benchmark's texts, the query set, are read to the driver.
     """
     items = [(r[0], r[1]) for r in benchmark.select("item_id", "text").toLocalIterator()]
-    vocabulary = np.unique(benchmark_windows(items, window)[0])
-    return search_index(materialise(build_index(docs, vocabulary, id_col, text_col), "positional-index"), items, window)
+    return search_index(materialise(build_index(docs, None, id_col, text_col), "positional-index"), items, window)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
