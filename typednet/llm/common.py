@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 U64 = np.uint64
-CHUNK_BYTES = 1 << 21  # text bytes that one round of array work looks at
+CHUNK_BYTES = 1 << 20  # text bytes that one round of array work looks at
 NAMES_BYTES = 32 << 20  # of file names, to be broadcast
 BATCH_BYTES = 8 << 20  # bytes of an Arrow batch, unless one row is longer
 
@@ -97,6 +97,14 @@ def row_keys(docs: DataFrame, key: str = "row_key") -> DataFrame:
 # ---- memory of Python workers ---------------------------------------------------------------
 
 _released = [0.0]
+HEAP_ARRAY = 4 << 20  # larger arrays get pages of their own, which go back as soon as they are freed
+
+
+def _libc(call: str, *args) -> None:
+    try:
+        getattr(ctypes.CDLL(None), call)(*args)
+    except AttributeError:  # another C library than glibc
+        pass
 
 
 def release(pause: float = 0.0) -> None:
@@ -105,11 +113,10 @@ def release(pause: float = 0.0) -> None:
     Workers live on from task to task; the allocators would keep the largest amount ever used.
     """
     if time.monotonic() - _released[0] >= pause:
+        if not _released[0]:
+            _libc("mallopt", -3, HEAP_ARRAY)  # M_MMAP_THRESHOLD
         pa.default_memory_pool().release_unused()
-        try:
-            ctypes.CDLL(None).malloc_trim(0)
-        except AttributeError:  # another C library than glibc
-            pass
+        _libc("malloc_trim", 0)
         _released[0] = time.monotonic()
 
 
@@ -117,8 +124,12 @@ def by_batches(work):
     """A function for mapInArrow that leaves no free memory with its worker."""
 
     def run(batches):
+        release(0.5)
         try:
-            yield from work(batches)
+            for out in work(batches):
+                yield out
+                del out
+                release(0.5)
         finally:
             release()
 
@@ -129,6 +140,7 @@ def by_group(work):
     """The same for applyInArrow."""
 
     def run(group):
+        release(0.5)
         try:
             return work(group)
         finally:

@@ -27,9 +27,10 @@ from pyspark.sql import functions as F
 from .common import ALNUM, by_batches, hash_words, lower_ascii, materialise, ragged, table, text_chunks
 
 WINDOW = 10
-SEGMENT_TOKENS = 1 << 20
+SEGMENT_TOKENS = 1 << 19
 GAP = 64  # positions between documents: also the widest slack of a proximity search
 MAX_PHRASES = 200_000
+RUN_POSTINGS = 1 << 19  # postings from which one round of a search starts
 
 INDEX_SCHEMA = "doc_ids binary, id_null binary, doc_at binary, doc_words binary, terms binary, term_at binary, positions binary"
 
@@ -111,7 +112,7 @@ class Segment:
         found_p, found_s = [], []
         # phrases in runs, so that the candidates of one run stay bounded
         weight = np.cumsum(df[lead_code])
-        cuts = np.unique(np.concatenate([[0], np.searchsorted(weight, np.arange(4_000_000, int(weight[-1]), 4_000_000)), [len(alive)]]))
+        cuts = np.unique(np.concatenate([[0], np.searchsorted(weight, np.arange(RUN_POSTINGS, int(weight[-1]), RUN_POSTINGS)), [len(alive)]]))
         for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
             span = np.arange(lo, hi)
             n = df[lead_code[span]]

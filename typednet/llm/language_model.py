@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_SPLIT, U64, hash_words, lower_ascii, materialise, mix64, table, text_chunks
+from .common import SPACE_SPLIT, U64, by_batches, by_group, hash_words, lower_ascii, materialise, mix64, table, text_chunks
 
 ADD = 0.1
 MU = 100.0
@@ -285,7 +285,7 @@ def word_counts(docs: DataFrame, folds: int) -> DataFrame:
         if kept:
             yield flush()
 
-    return docs.mapInArrow(count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c"))
+    return docs.mapInArrow(by_batches(count), "w long, c long").groupBy("w").agg(F.sum("c").alias("c"))
 
 
 SCORE_SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
@@ -443,9 +443,9 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             "train_tokens": np.full(len(docs), n), "base_score": base, "score": score,
         })
 
-    packed = docs.mapInArrow(blocks, "block long, shard int, w binary, n binary, u binary, d binary, own binary, docs binary")
-    sums = packed.groupBy("shard").applyInArrow(score_shard, "block long, docs binary, own binary, known binary, base binary, score binary")
-    return sums.groupBy("block").applyInArrow(merge, SCORE_SCHEMA)
+    packed = docs.mapInArrow(by_batches(blocks), "block long, shard int, w binary, n binary, u binary, d binary, own binary, docs binary")
+    sums = packed.groupBy("shard").applyInArrow(by_group(score_shard), "block long, docs binary, own binary, known binary, base binary, score binary")
+    return sums.groupBy("block").applyInArrow(by_group(merge), SCORE_SCHEMA)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

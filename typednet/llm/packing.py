@@ -30,6 +30,7 @@ from .common import SPACE_SPLIT, by_batches, hash_spans, ragged, table, text_chu
 CAPACITY = 4096
 END_ID = 2
 GROUP_TOKENS = 1 << 22
+ENCODE_BYTES = 1 << 21  # text bytes encoded at once
 CACHE_WORDS = 1_000_000  # distinct words that a worker keeps; beyond it the memory starts anew
 LINEAR = 1.0
 QUADRATIC = 1.0 / 2048  # attention's share: at 2048 tokens as dear as everything linear
@@ -192,7 +193,7 @@ def pack_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str =
         ids, lengths, docids, held = [], [], [], 0
         for b in batches:
             doc_id = b.column(0)
-            for first, data, offsets in text_chunks(b.column(1)):
+            for first, data, offsets in text_chunks(b.column(1), ENCODE_BYTES):
                 flat, at = tokens.encode(data, offsets)
                 ids.append(flat)
                 lengths.append(np.diff(at))
