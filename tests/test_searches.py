@@ -18,7 +18,7 @@ def small(spark, tiny, name="local_supply"):
     return expand(catalog.load(spark, tiny, "retail", workload.relations_of(name)), workload.pattern(name))
 
 
-@pytest.mark.parametrize("name", ["star_guard_triangle", "degeneracy_local_supply", "edge_guard_diamond", "bag_guard_diamond", "kernel_shell_diamond", "leapfrog_triangle", "spectral_local_supply", "failset_local_supply", "star_guard_joint_unfolded_geo", "grid_ordered_diamond", "local_degeneracy_local_supply", "layered_unfolded_geo", "chain_chain5", "half_product_shared_part", "preprune_slice_local_supply", "count_chain7", "star_counts_diamond", "similarity_toy", "hetesim_customer_brand", "ops_asof_event_order", "ops_rollup_geo", "ops_session_events", "udtf_same_nation", "delta_triangle", "verify_local_supply"])
+@pytest.mark.parametrize("name", ["star_guard_triangle", "degeneracy_local_supply", "edge_guard_diamond", "bag_guard_diamond", "kernel_shell_diamond", "leapfrog_triangle", "spectral_local_supply", "failset_local_supply", "star_guard_joint_unfolded_geo", "grid_ordered_diamond", "local_degeneracy_local_supply", "layered_unfolded_geo", "chain_chain5", "half_product_shared_part", "preprune_local_supply", "violators_local_supply", "partials_ordered_diamond", "partials_edge_guard_diamond", "partials_edge_guard_local_supply", "pruned_star_guard_diamond", "guards_off_diamond", "sweep_size", "pool_matches", "chain_length_counts", "chain_length_searches", "clique4_suppliers", "count_factored_order_star", "count_factored_coupled", "ops_except_patterns", "edge_sizes_coupled", "count_chain7", "star_counts_diamond", "similarity_toy", "hetesim_customer_brand", "ops_asof_event_order", "ops_rollup_geo", "ops_session_events", "udtf_same_nation", "delta_triangle", "verify_local_supply"])
 def test_against_sql(spark, tiny, duck, name):
     same_rows(queries.QUERIES[name](spark, tiny), duck, queries.SQL[name])
 
@@ -57,7 +57,17 @@ def test_failsets_skip_and_lose_nothing(spark, tiny):
     with_, skips = depth_first(g, order, starts, True, False)
     without, none = depth_first(g, order, starts, False, False)
     key = lambda t: sorted(zip(*(t[r].tolist() for r in order), strict=True))
-    assert key(with_) == key(without) and none == 0 and skips >= 0
+    assert key(with_) == key(without) and none == 0
+    # a triangle a-c-d that never closes, and a leaf b: the search must leave a's other leaves alone
+    from typednet.kernels.local import Csr
+    from typednet.pattern import RolePattern
+
+    p = RolePattern.from_edges([("ab", "a_1", "b_1"), ("ac", "a_1", "c_1"), ("cd", "c_1", "d_1"), ("ad", "a_1", "d_1")])
+    col = lambda *rows: tuple(np.array(x) for x in zip(*rows, strict=True))
+    toy = Csr.build(p, {("a_1", "b_1"): col(*((1, i) for i in range(10)), (2, 3)), ("a_1", "c_1"): col((1, 1), (1, 2), (2, 3)), ("c_1", "d_1"): col((1, 5), (2, 5), (3, 6)), ("a_1", "d_1"): col((1, 6), (2, 6), (1, 7), (2, 5))})
+    order = ["a_1", "b_1", "c_1", "d_1"]
+    got = [depth_first(toy, order, np.arange(len(toy.ids["a_1"])), f, False) for f in (True, False)]
+    assert got[0][1] >= 9 and {r: x.tolist() for r, x in got[0][0].items()} == {r: x.tolist() for r, x in got[1][0].items()} and len(got[0][0]["a_1"]) == 1
 
 
 def test_pruning_is_a_fixpoint_and_keeps_matches(spark, tiny):
@@ -131,7 +141,31 @@ def test_core_order_is_the_same_for_small_and_large_networks(spark):
     assert core_order(empty, small=-1).count() == 0
 
 
-def test_asof_over_whole_tables(spark, tiny, duck):
-    df = queries.QUERIES["ops_asof_event_order_whole"](spark, tiny)
-    same_rows(df, duck, queries.SQL["ops_asof_event_order_whole"])
-    assert df.count() == spark.read.parquet(f"{tiny}/events.parquet").count() and df.where("order_id is not null").count() > 0
+@pytest.mark.parametrize("name", ("diamond", "unfolded_geo"))
+def test_joint_reduction_against_the_plain_rule(spark, tiny, name):
+    """Vectorised candidates against sets, prefix by prefix."""
+    import numpy as np
+
+    from typednet.kernels.local import joint_reduce
+
+    g = to_csr(small(spark, tiny, name))
+    p, order = g.pattern, workload.ORDERS[name]
+    found = frontier_search(g, order, np.arange(min(60, len(g.ids[order[0]]))), "joined")
+    rng = np.random.default_rng(1)
+    for depth in (1, 2, 3):
+        some = {r: rng.integers(0, len(g.ids[r]), 80) for r in order[:depth]} if not len(found[order[0]]) else {r: found[r][:80] for r in order[:depth]}
+        kept = joint_reduce(g, {r: x.copy() for r, x in some.items()})
+        want = []
+        nbr = lambda a, b, v: set((g.lists[(a, b)][1][g.lists[(a, b)][0][v] : g.lists[(a, b)][0][v + 1]] & 0xFFFFFFFF).tolist())
+        for i in range(len(some[order[0]])):
+            cand = {r: {int(some[r][i])} if r in some else set(range(len(g.ids[r]))) for r in p.roles}
+            before = None
+            while before != cand:
+                before = {r: set(c) for r, c in cand.items()}
+                for a in p.roles:
+                    for b in p.neighbours(a):
+                        if a not in some:
+                            cand[a] = {v for v in cand[a] if nbr(a, b, v) & cand[b]}
+            if all(cand.values()):
+                want.append(tuple(int(some[r][i]) for r in some))
+        assert list(zip(*(kept[r].tolist() for r in some), strict=True)) == want

@@ -20,6 +20,7 @@ from ..plans.order import connected_order, peel
 
 MAX_EDGES = 20_000_000
 RUN = 4096  # start vertices of one run
+JOINT_ROWS = 4096  # prefixes whose candidates are reduced together
 
 
 def ragged(starts, counts):
@@ -103,15 +104,17 @@ def frontier_search(g: Csr, order: list[str], starts: np.ndarray, method: str, c
         for r in rest:
             keep[keep] = g.joined(r, role, bound[r][row[keep]], v[keep])
         bound = {r: x[row[keep]] for r, x in bound.items()} | {role: v[keep]}
-        if method in ("edge_guard", "star_guard", "star_joint"):
+        if counters is not None and method == "ordered":
+            counters[depth] += len(bound[role])  # entered, and left again below if a later role has no candidate
+        if method != "joined":
             for s in p.neighbours(role):
                 others = [r for r in p.neighbours(s) if r in bound]
                 if s not in bound and len(others) > 1:
                     ok = common_exists(g, s, others, bound)
                     bound = {r: x[ok] for r, x in bound.items()}
-        if method == "star_joint":
+        if method in ("star_guard", "star_joint"):
             bound = joint_reduce(g, bound)
-        if counters is not None:
+        if counters is not None and method != "ordered":
             counters[depth] += len(bound[role])
         if not len(bound[role]):
             return {r: np.zeros(0, np.int64) for r in order}
@@ -120,40 +123,47 @@ def frontier_search(g: Csr, order: list[str], starts: np.ndarray, method: str, c
 
 def joint_reduce(g: Csr, bound: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
     """Drop prefixes whose unbound roles have no arc-consistent candidates: deletions travel between stars."""
-    p = g.pattern
-    free = [r for r in p.roles if r not in bound]
-    if len(free) < 2:
+    if len(bound) + 2 > len(g.pattern.roles):
         return bound
     n = len(next(iter(bound.values())))
-    ok = np.ones(n, bool)
-    for i in range(n):
-        cand = {}
+    ok = [_consistent(g, {r: x[lo : lo + JOINT_ROWS] for r, x in bound.items()}) for lo in range(0, n, JOINT_ROWS)]
+    keep = np.concatenate(ok) if ok else np.zeros(0, bool)
+    return {r: x[keep] for r, x in bound.items()}
+
+
+def _consistent(g: Csr, bound: dict[str, np.ndarray]) -> np.ndarray:
+    """Which prefixes keep candidates. Candidates of a role are sorted keys (prefix, vertex) of all prefixes at once."""
+    p, low = g.pattern, 0xFFFFFFFF
+    n = len(next(iter(bound.values())))
+    free = [r for r in p.roles if r not in bound]
+    alive, cand = np.ones(n, bool), {}
+    for s in free:
+        near = [r for r in p.neighbours(s) if r in bound]
+        if near:
+            row, v = g.expand(near[0], s, bound[near[0]])
+            keep = np.ones(len(row), bool)
+            for r in near[1:]:
+                keep[keep] = g.joined(r, s, bound[r][row[keep]], v[keep])
+            cand[s] = row[keep] << 32 | v[keep]
+    changed = True
+    while changed:
+        changed = False
         for s in free:
-            mine = None
-            for r in p.neighbours(s):
-                if r in bound:
-                    at, key = g.lists[(r, s)]
-                    nb = key[at[bound[r][i]] : at[bound[r][i] + 1]] & 0xFFFFFFFF
-                    mine = nb if mine is None else np.intersect1d(mine, nb, assume_unique=True)
-            cand[s] = mine  # None: no constraint yet
-        changed = True
-        while changed and ok[i]:
-            changed = False
-            for s in free:
-                for t in p.neighbours(s):
-                    if t in bound or cand.get(t) is None:
-                        continue
-                    rows, v = g.expand(t, s, cand[t])
-                    reach = np.unique(v)
-                    new = reach if cand[s] is None else np.intersect1d(cand[s], reach, assume_unique=True)
-                    if cand[s] is None or len(new) < len(cand[s]):
-                        cand[s], changed = new, True
-                    if not len(new):
-                        ok[i] = False
-                        break
-                if not ok[i]:
-                    break
-    return {r: x[ok] for r, x in bound.items()}
+            for t in p.neighbours(s):
+                if t not in cand:
+                    continue
+                row, v = g.expand(t, s, cand[t] & low)
+                reach = np.unique((cand[t] >> 32)[row] << 32 | v)
+                new = np.intersect1d(cand[s], reach, assume_unique=True) if s in cand else reach
+                if s not in cand or len(new) < len(cand[s]):
+                    cand[s], changed = new, True
+        for s, keys in cand.items():
+            alive &= np.bincount(keys >> 32, minlength=n) > 0
+        for s, keys in cand.items():
+            kept = keys[alive[keys >> 32]]
+            changed |= len(kept) < len(keys)
+            cand[s] = kept
+    return alive
 
 
 def gallop(lists: list[np.ndarray]) -> np.ndarray:
@@ -292,7 +302,7 @@ def local_search(rn: RoleNetwork, method: str, order: list[str] | None = None, m
             for i, lo in zip(f["anchor"], f["lo"], strict=True):
                 a = anchors[i]
                 starts = np.arange(lo, min(lo + RUN, len(net.ids[a])))
-                got = frontier_search(net, plans[a], starts, "ordered", rank=rank.value) if rank is not None else search_csr(net, method, plans[a], starts)
+                got = frontier_search(net, plans[a], starts, "joined", rank=rank.value) if rank is not None else search_csr(net, method, plans[a], starts)
                 yield pd.DataFrame({r: net.ids[r][got[r]] for r in roles})
 
     return work.mapInPandas(run, schema)

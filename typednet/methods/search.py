@@ -12,13 +12,13 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..network import RoleNetwork, TypedNetwork, expand
+from ..network import RoleNetwork, TypedNetwork, checkpointed, expand
 from ..operators.extend import ArraySearch, join_step, list_lengths
 from ..operators.prune import preprune
 from ..pattern import RolePattern, SchemaPattern
 from ..plans.order import connected_order, core_order, has_levels
 
-METHODS = ("ordered", "degeneracy", "edge_guard", "bag_guard", "star_guard", "leapfrog", "spectral", "kernel_shell", "failset", "chain", "layered", "flat_join")
+METHODS = ("ordered", "joined", "degeneracy", "edge_guard", "bag_guard", "star_guard", "leapfrog", "spectral", "kernel_shell", "failset", "chain", "layered", "flat_join")
 
 
 def role_network(net: TypedNetwork, pattern: SchemaPattern | RolePattern, prune: bool = False, max_rounds: int | None = None) -> RoleNetwork:
@@ -29,8 +29,8 @@ def role_network(net: TypedNetwork, pattern: SchemaPattern | RolePattern, prune:
     return preprune(rn, max_rounds)[0] if prune else rn
 
 
-def ordered(rn: RoleNetwork, order: list[str], levels: list | None = None) -> DataFrame:
-    """Fixed role order; each new binding is joined to all its bound neighbours."""
+def joined(rn: RoleNetwork, order: list[str], levels: list | None = None) -> DataFrame:
+    """Fixed role order without candidate sets: each new binding is joined to all its bound neighbours."""
     df, bound = None, []
     for role in order:
         df = join_step(df, rn, bound, role)
@@ -40,6 +40,20 @@ def ordered(rn: RoleNetwork, order: list[str], levels: list | None = None) -> Da
     return df
 
 
+def ordered(rn: RoleNetwork, order: list[str], levels: list | None = None) -> DataFrame:
+    """Fixed role order with candidate sets: a binding is entered, cuts the sets of later roles, and is left at once if one runs empty.
+
+    Level by level this keeps the prefixes that edge_guard keeps; edge_guard tests candidates before they
+    are entered, so the two differ in the prefixes they enter, which is what `levels` gets.
+    """
+    search = ArraySearch(rn, guards=True)
+    for role in order:
+        search.bind(role)
+        if levels is not None:
+            levels.append(search.entered.select(*search.bound))
+    return search.prefixes()
+
+
 def edge_guard(rn: RoleNetwork, order: list[str], guards: bool = True, levels: list | None = None, cap: int | None = None) -> DataFrame:
     """Like ordered, and a candidate must keep a common neighbour in every role still to come."""
     search = ArraySearch(rn, guards, lengths=list_lengths(rn) if cap else None, cap=cap or 0)
@@ -56,7 +70,9 @@ def star_guard(rn: RoleNetwork, order: list[str], cover: str = "all", levels: li
     from ..operators.stars import minimal_network
 
     centres = set(rn.pattern.roles) if cover == "all" else star_program(rn, method=cover).centres
+    # kept as tables: every list is read by several steps
     rn = minimal_network(rn, centres)
+    rn = rn.replace_lists({p: checkpointed(df) for p, df in rn.lists.items()})
     search = ArraySearch(rn, guards=True, carried=centres)
     for role in order:
         search.bind(role)
@@ -94,13 +110,11 @@ def degeneracy(rn: RoleNetwork, adaptive: bool = True) -> DataFrame:
     """A match belongs to its vertex of least rank: one plan per anchor role, all other ranks higher."""
     ranks = core_order(rn)
     parts = []
-    from ..network import checkpointed
-
     ranks = checkpointed(ranks.select("role", "vid", "rank"))
     vids = {r: ranks.where(F.col("role") == r).select(F.col("vid"), F.col("rank").alias(f"k_{r}")) for r in rn.pattern.roles}
     top = {r["role"]: r["m"] for r in ranks.groupBy("role").agg(F.max("rank").alias("m")).collect()}  # one row per role
     if len(top) < len(rn.pattern.roles):
-        return ordered(rn, connected_order(rn.pattern)).limit(0)
+        return joined(rn, connected_order(rn.pattern)).limit(0)
     last = min(top.values())  # an anchor above some role's last vertex has no match
     ranked = {}
     for (a, b), df in rn.lists.items():
@@ -162,7 +176,7 @@ def kernel_shell(rn: RoleNetwork) -> DataFrame:
     """Match a smallest connected vertex cover first, then attach each remaining role to it."""
     kernel = rn.pattern.connected_vertex_cover()
     order = _from_anchor(rn.pattern.sub(kernel), kernel[0]) if len(kernel) > 1 else kernel
-    df = ordered(RoleNetwork(rn.pattern.sub(kernel), {p: d for p, d in rn.lists.items() if set(p) <= set(kernel)}), order) if len(kernel) > 1 else rn.vertices(kernel[0])
+    df = joined(RoleNetwork(rn.pattern.sub(kernel), {p: d for p, d in rn.lists.items() if set(p) <= set(kernel)}), order) if len(kernel) > 1 else rn.vertices(kernel[0])
     for shell in (r for r in rn.pattern.roles if r not in kernel):
         df = join_step(df, rn, df.columns, shell)
     return df
@@ -172,7 +186,7 @@ def layered(rn: RoleNetwork) -> DataFrame:
     """Levels of the pattern from its first role, one after another; needs a pattern made of levels."""
     if not has_levels(rn.pattern):
         raise ValueError("the pattern has edges inside a level")
-    return ordered(rn, connected_order(rn.pattern, rule="bfs_level"))
+    return joined(rn, connected_order(rn.pattern, rule="bfs_level"))
 
 
 def chain_search(rn: RoleNetwork) -> DataFrame:
@@ -261,6 +275,8 @@ def run(rn: RoleNetwork, method: str, order: list[str] | None = None, levels: li
     steps = connected_order(rn.pattern, order, options.pop("rule", "given"), options.pop("sizes", None))
     if method == "ordered":
         out = ordered(rn, steps, levels)
+    elif method == "joined":
+        out = joined(rn, steps, levels)
     elif method == "edge_guard":
         out = edge_guard(rn, steps, levels=levels, **options)
     elif method == "star_guard":
@@ -282,7 +298,7 @@ def run(rn: RoleNetwork, method: str, order: list[str] | None = None, levels: li
     elif method == "spectral":
         from ..baselines.spectral import spectral_filter
 
-        out = ordered(spectral_filter(rn, **options), steps, levels)
+        out = joined(spectral_filter(rn, **options), steps, levels)
     elif method == "failset":
         from ..kernels.local import local_search
 

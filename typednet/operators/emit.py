@@ -98,10 +98,10 @@ def count_leaves_factored(rn: RoleNetwork, method: str = "ordered") -> DataFrame
     p = rn.pattern
     leaves = [r for r in p.roles if len(p.neighbours(r)) == 1]
     core = [r for r in p.roles if r not in leaves]
-    if len(core) < 2:
-        return run(rn, method).agg(F.count("*").alias("n_matches"))
-    sub = p.sub(core)
-    df = run(RoleNetwork(sub, {q: d for q, d in rn.lists.items() if set(q) <= set(core)}), method)
+    if not core:  # a single edge: its first role is the core
+        core, leaves = leaves[:1], leaves[1:]
+    sub = p.sub(core) if len(core) > 1 else None
+    df = run(RoleNetwork(sub, {q: d for q, d in rn.lists.items() if set(q) <= set(core)}), method) if sub else rn.vertices(core[0])
     product = F.lit(1).cast("long")
     for leaf in leaves:
         at = p.neighbours(leaf)[0]

@@ -44,6 +44,7 @@ class ArraySearch:
         self.carried = set(rn.pattern.roles) if carried is None else carried
         self.lengths = lengths
         self.df: DataFrame | None = None
+        self.entered: DataFrame | None = None
         self.bound: list[str] = []
         self.touched: dict[str, set[str]] = {}  # unbound role -> bound roles in its array
 
@@ -67,6 +68,7 @@ class ArraySearch:
             for other in rest:
                 df = df.join(rn.between(other, role), [other, role])
         self.bound.append(role)
+        self.entered = df  # before any cut by candidate sets that ran empty
         for s in rn.pattern.neighbours(role):
             if s in self.bound or s not in self.carried or not self._fits(role, s):
                 continue

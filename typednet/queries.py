@@ -8,16 +8,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workload
-from .methods.search import half_product, run
+from .methods.search import half_product, run, search
 from .network import expand
 from .operators import relational as rel
 from .operators.emit import count_acyclic, count_leaves_factored, counter_table, emit_as, injective_rows, verify
 from .operators.prune import preprune, violators
 from .operators.stars import star_counts
-from .oracle import match_sql
+from .oracle import acyclic_count_sql, match_sql, prefix_sql
 from .pattern import RolePattern
 from .plans import bounds as B
-from .plans.order import core_order
+from .plans.order import connected_order, core_order
 from .similarity import hetesim, pair_counts, pair_similarity, score_pairs, toy_patterns
 from .sources import catalog
 
@@ -64,7 +64,7 @@ ROWS = [
     ("degeneracy", "triangle", {}), ("degeneracy", "local_supply", {}), ("edge_guard", "triangle", {}), ("edge_guard", "local_supply", {}), ("edge_guard", "diamond", {}), ("edge_guard", "twin_triangle", {}),
     ("bag_guard", "diamond", {"bags": [("order_1", "part_1", "supplier_1"), ("order_1", "customer_1", "nation_1", "supplier_1")]}), ("bag_guard", "local_supply", {}), ("star_guard", "triangle", {}), ("star_guard", "local_supply", {}), ("star_guard", "diamond", {}), ("star_guard", "unfolded_geo", {}),
     ("leapfrog", "triangle", {}), ("leapfrog", "local_supply", {}), ("spectral", "local_supply", {}), ("kernel_shell", "diamond", {}), ("kernel_shell", "local_supply", {}), ("failset", "local_supply", {}),
-    ("chain", "chain3", {}), ("chain", "chain5", {}), ("layered", "unfolded_geo", {}), ("flat_join", "triangle", {}), ("flat_join", "diamond", {}),
+    ("chain", "chain3", {}), ("chain", "chain5", {}), ("layered", "unfolded_geo", {}), ("joined", "local_supply", {}), ("joined", "diamond", {}), ("flat_join", "triangle", {}), ("flat_join", "diamond", {}),
 ]
 for _m, _p, _o in ROWS:
     register(f"{_m}_{_p}", _rows(_p, _m, **_o), _sql(_p))
@@ -112,7 +112,8 @@ a as (select c_nationkey n, count(*) as c from op join orders on o_orderkey = op
 b as (select s_nationkey n, count(*) as c from ps join supplier on s_suppkey = ps.s join part on p_partkey = ps.p group by s_nationkey)
 select cast(coalesce(sum(a.c * b.c), 0) as bigint) as n_matches from a join b on a.n = b.n"""
 register("count_factored_order_star", lambda s, d: count_leaves_factored(_rn(s, d, "order_star")), _sql("order_star", "count(*) as n_matches"))
-register("count_factored_diamond_leaf", lambda s, d: count_leaves_factored(_rn(s, d, "chain3")), _sql("chain3", "count(*) as n_matches"))
+register("count_factored_chain3", lambda s, d: count_leaves_factored(_rn(s, d, "chain3")), _sql("chain3", "count(*) as n_matches"))
+register("count_factored_coupled", lambda s, d: count_leaves_factored(_rn(s, d, "coupled"), "edge_guard"), _sql("coupled", "count(*) as n_matches"))
 
 
 def _user_square(spark, sf_dir):
@@ -157,13 +158,78 @@ for _m in ("ordered", "edge_guard", "star_guard", "bag_guard"):
 # ---- preparation ----
 
 
-def _slice_after(spark, sf_dir):
-    rn, _ = preprune(_rn(spark, sf_dir, "local_supply", "retail_slice"))
-    return reduce(DataFrame.union, [rn.vertices(r).agg(F.count("*").alias("n")).select(F.lit(r).alias("role"), "n") for r in rn.pattern.roles])
+def _partials(method, name):
+    """(depth, role, partials): prefixes that `ordered` enters, or that a guarded search keeps."""
+
+    def query(spark, sf_dir):
+        levels: list[DataFrame] = []
+        run(_rn(spark, sf_dir, name), method, _order(name), levels)
+        return reduce(DataFrame.union, [df.agg(F.count("*").alias("partials")).select(F.lit(i).cast("long").alias("depth"), F.lit(df.columns[-1]).alias("role"), "partials") for i, df in enumerate(levels, 1)])
+
+    return query
+
+
+def _order(name):
+    return connected_order(workload.pattern(name), workload.ORDERS.get(name))
+
+
+def _partials_sql(name, entered):
+    r, p, order = catalog.oracle_relations("retail"), workload.pattern(name), _order(name)
+    return " union all ".join(f"select cast({i} as bigint) as depth, '{role}' as role, n as partials from ({prefix_sql(p, r, order, i, entered)})" for i, role in enumerate(order, 1))
+
+
+for _p in ("triangle", "local_supply", "diamond"):
+    register(f"partials_ordered_{_p}", _partials("ordered", _p), _partials_sql(_p, True))
+    register(f"partials_edge_guard_{_p}", _partials("edge_guard", _p), _partials_sql(_p, False))
+    # pre-pruning in front of a search, and the same search without it
+    for _m in ("ordered", "edge_guard", "star_guard"):
+        register(f"pruned_{_m}_{_p}", lambda s, d, p=_p, m=_m: search(_net(s, d, p), workload.pattern(p), method=m, order=_order(p), prune=True), _sql(_p))
+register("unpruned_star_guard_diamond", lambda s, d: search(_net(s, d, "diamond"), workload.pattern("diamond"), method="star_guard", order=_order("diamond"), prune=False), _sql("diamond"))
+register("guards_off_diamond", _rows("diamond", "edge_guard", guards=False), _sql("diamond"))
+
+
+def _sweep(patterns: dict, methods: tuple[str, ...], network: str = "retail"):
+    """(value, pattern, method, n_matches) over one axis of the experiments."""
+
+    def query(spark, sf_dir):
+        rows = []
+        for value, name in patterns.items():
+            rn = _rn(spark, sf_dir, name, network)
+            rows += [run(rn, m, _order(name)).agg(F.count("*").alias("n_matches")).select(F.lit(float(value)).alias("value"), F.lit(name).alias("pattern"), F.lit(m).alias("method"), "n_matches") for m in methods]
+        return reduce(DataFrame.union, rows)
+
+    return query
+
+
+def _sweep_sql(patterns: dict, methods: tuple[str, ...], network: str = "retail") -> str:
+    counts = " union all ".join(f"select cast({float(v)} as double) as value, '{n}' as pattern, n_matches from ({_sql(n, 'count(*) as n_matches', network=network)})" for v, n in patterns.items())
+    return f"select value, pattern, method, n_matches from ({counts}) cross join (values {', '.join(f'({chr(39)}{m}{chr(39)})' for m in methods)}) t(method)"
+
+
+SWEPT = ("ordered", "edge_guard", "star_guard")
+for _axis, _of in (("size", workload.SIZE_SWEEP), ("density", workload.DENSITY_SWEEP), ("diameter", workload.DIAMETER_SWEEP)):
+    _cut = {v: n for v, n in _of.items() if n not in ("coupled", "chain7")}  # these two only by counts: see count_chain7, *_coupled_pairs
+    register(f"sweep_{_axis}", _sweep(_cut, SWEPT), _sweep_sql(_cut, SWEPT))
 
 
-def _prune_sql() -> str:
-    r = catalog.oracle_relations("retail_slice")
+def _after(network):
+    def query(spark, sf_dir):
+        rn, _ = preprune(_rn(spark, sf_dir, "local_supply", network))
+        return reduce(DataFrame.union, [rn.vertices(r).agg(F.count("*").alias("n")).select(F.lit(r).alias("role"), "n") for r in rn.pattern.roles])
+
+    return query
+
+
+def _violators_sql(network: str) -> str:
+    p, r, parts = workload.pattern("local_supply"), catalog.oracle_relations(network), []
+    for role in p.roles:
+        cols = [f"select {'src' if e.a == role else 'dst'} as v from ({r[e.relation]})" for e in p.edges if role in (e.a, e.b)]
+        parts.append(f"select '{role}' as role, v from (({' union '.join(cols)}) except ({' intersect '.join(cols)}))")
+    return f"select role, count(*) as n from ({' union all '.join(parts)}) group by role"
+
+
+def _prune_sql(network: str) -> str:
+    r = catalog.oracle_relations(network)
     oc, os, cn, sn = r["order_customer"], r["order_supp"], r["cust_nation"], r["supp_nation"]
     # three rounds reach the fixpoint on these slices
     text = f"with oc0 as ({oc}), os0 as ({os}), cn0 as ({cn}), sn0 as ({sn})"
@@ -175,10 +241,12 @@ def _prune_sql() -> str:
     return text + " select 'order_1' as role, count(distinct src) as n from oc4 union all select 'customer_1', count(distinct dst) from oc4 union all select 'supplier_1', count(distinct src) from sn4 union all select 'nation_1', count(distinct dst) from sn4"
 
 
-register("preprune_slice_local_supply", _slice_after, _prune_sql())
+for _n, _tag in (("retail", ""), ("retail_slice", "slice_")):  # whole tables, and the predicate feature beside them
+    register(f"preprune_{_tag}local_supply", _after(_n), _prune_sql(_n))
+    register(f"violators_{_tag}local_supply", lambda s, d, n=_n: violators(_rn(s, d, "local_supply", n)).groupBy("role").agg(F.count("*").alias("n")), _violators_sql(_n))
 register("preprune_slice_matches", lambda s, d: run(preprune(_rn(s, d, "local_supply", "retail_slice"))[0], "edge_guard", workload.ORDERS["local_supply"]), _sql("local_supply", network="retail_slice"))
-register("violators_slice_local_supply", lambda s, d: violators(_rn(s, d, "local_supply", "retail_slice")).groupBy("role").agg(F.count("*").alias("n")))
-register("edge_sizes_coupled", lambda s, d: s.createDataFrame([("+".join(p), n) for p, n in B.edge_sizes(_rn(s, d, "coupled")).items()], "item string, n long"))
+register("edge_sizes_coupled", lambda s, d: s.createDataFrame([("+".join(p), n) for p, n in B.edge_sizes(_rn(s, d, "coupled")).items()], "item string, n long"),
+         " union all ".join(f"select '{e.a}+{e.b}' as item, count(*) as n from ({catalog.oracle_relations('retail')[e.relation]})" for e in workload.pattern("coupled").edges))
 
 
 def _star_sql(name: str) -> str:
@@ -238,7 +306,7 @@ def _score(df: DataFrame) -> DataFrame:
 
 def _score_sql(name: str) -> str:
     inner = _sql(name, "customer_1 as x, customer_2 as y, count(*) as n", "group by customer_1, customer_2")
-    return f"with c as ({inner}) select c.x, c.y, coalesce(a.n, 0) as n_xx, c.n as n_xy, coalesce(b.n, 0) as n_yy, case when coalesce(a.n, 0) + coalesce(b.n, 0) = 0 then 0.0 else round(2.0 * c.n / (coalesce(a.n, 0) + coalesce(b.n, 0)), 6) end as score from c left join c a on a.x = c.x and a.y = c.x left join c b on b.x = c.y and b.y = c.y"
+    return f"with c as materialized ({inner}) select c.x, c.y, coalesce(a.n, 0) as n_xx, c.n as n_xy, coalesce(b.n, 0) as n_yy, case when coalesce(a.n, 0) + coalesce(b.n, 0) = 0 then 0.0 else round(2.0 * c.n / (coalesce(a.n, 0) + coalesce(b.n, 0)), 6) end as score from c left join c a on a.x = c.x and a.y = c.x left join c b on b.x = c.y and b.y = c.y"
 
 
 register("similarity_coupled", lambda s, d: _score(score_pairs(pair_counts(run(_rn(s, d, "coupled"), "edge_guard", workload.ORDERS["coupled"]), "customer_1", "customer_2"))), _score_sql("coupled"))
@@ -311,6 +379,10 @@ def _clique(k, least=24):
 register("clique3_suppliers", _clique(3), f"with os as ({_r['order_supp']}), e as (select a.dst as x, b.dst as y from os a join os b on a.src = b.src and a.dst <> b.dst group by a.dst, b.dst having count(*) >= 24) select a.x as copy1_1, a.y as copy2_1, b.y as copy3_1 from e a join e b on a.y = b.x join e c on c.x = a.x and c.y = b.y")
 
 
+_e24 = f"with os as ({_r['order_supp']}), e as materialized (select a.dst as x, b.dst as y from os a join os b on a.src = b.src and a.dst <> b.dst group by a.dst, b.dst having count(*) >= 24)"
+register("clique4_suppliers", _clique(4), f"{_e24} select a.x as copy1_1, a.y as copy2_1, b.y as copy3_1, f.y as copy4_1 from e a join e b on a.y = b.x join e c on c.x = a.x and c.y = b.y join e f on f.x = a.x join e g on g.x = a.y and g.y = f.y join e h on h.x = b.y and h.y = f.y")
+
+
 def _pool(spark, sf_dir):
     from .sources.pool import register as register_pool
 
@@ -321,27 +393,41 @@ def _pool(spark, sf_dir):
 register("pool_retail", _pool)
 
 
+def _pool_patterns(n: int = 20, roles: int = 4, seed: int = 11) -> list[RolePattern]:
+    return [p for p in workload.random_patterns(catalog.schema_of(catalog.NETWORKS["retail"]).with_reverses(), n, roles, seed) if p.acyclic() and len(p.pairs()) == len(p.edges)]
+
+
 def _pool_matches(spark, sf_dir):
-    """Matches of a small pool of random patterns on the slice, counted without enumeration."""
-    schema = catalog.schema_of(catalog.NETWORKS["retail_slice"]).with_reverses()
+    """Matches of a pool of random patterns, counted without enumeration."""
     rows = []
-    for i, p in enumerate(workload.random_patterns(schema, 6, 4, 11)):
-        if p.acyclic() and len(p.pairs()) == len(p.edges):
-            net = catalog.load(spark, sf_dir, "retail_slice", {e.relation for e in p.edges})
-            rows.append(count_acyclic(expand(net, p)).select(F.lit(i).alias("pattern_id"), F.lit(len(p.roles)).alias("size"), "n_matches"))
+    for i, p in enumerate(_pool_patterns()):
+        net = catalog.load(spark, sf_dir, "retail", {e.relation for e in p.edges})
+        rows.append(count_acyclic(expand(net, p)).select(F.lit(i).cast("long").alias("pattern_id"), F.lit(len(p.roles)).cast("long").alias("size"), "n_matches"))
     return reduce(DataFrame.union, rows)
 
 
-register("pool_matches_slice", _pool_matches)
+register("pool_matches", _pool_matches, " union all ".join(f"select cast({i} as bigint) as pattern_id, cast({len(p.roles)} as bigint) as size, n_matches from ({acyclic_count_sql(p, catalog.oracle_relations('retail'))})" for i, p in enumerate(_pool_patterns())))
 
 
 def _chains(spark, sf_dir):
-    """Matches of chains of 2 to 9 edges."""
-    net = catalog.load(spark, sf_dir, "retail_slice")
-    return reduce(DataFrame.union, [count_acyclic(expand(net, workload.chain_of(k))).select(F.lit(k).alias("edges"), "n_matches") for k in range(2, 10)])
+    """Matches of chains of 2 to 9 edges, by sums."""
+    net = catalog.load(spark, sf_dir, "retail")
+    return reduce(DataFrame.union, [count_acyclic(expand(net, workload.chain_of(k))).select(F.lit(k).cast("long").alias("edges"), "n_matches") for k in range(2, 10)])
+
+
+register("chain_length_counts", _chains, " union all ".join(f"select cast({k} as bigint) as edges, n_matches from ({acyclic_count_sql(workload.chain_of(k), catalog.oracle_relations('retail'))})" for k in range(2, 10)))
+
+
+def _chain_searches(spark, sf_dir):
+    """The same chains, up to four edges, enumerated by two methods."""
+    net, rows = catalog.load(spark, sf_dir, "retail"), []
+    for k in (2, 3, 4):
+        rn = expand(net, workload.chain_of(k))
+        rows += [run(rn, m).agg(F.count("*").alias("n_matches")).select(F.lit(k).cast("long").alias("edges"), F.lit(m).alias("method"), "n_matches") for m in ("chain", "star_guard")]
+    return reduce(DataFrame.union, rows)
 
 
-register("chain_length_counts", _chains, " union all ".join(f"select {k} as edges, n_matches from ({match_sql(workload.chain_of(k), catalog.oracle_relations('retail_slice'), 'count(*) as n_matches')})" for k in range(2, 10)))
+register("chain_length_searches", _chain_searches, " union all ".join(f"select cast({k} as bigint) as edges, '{m}' as method, n_matches from ({acyclic_count_sql(workload.chain_of(k), catalog.oracle_relations('retail'))})" for k in (2, 3, 4) for m in ("chain", "star_guard")))
 
 
 def _rich(spark, sf_dir):
@@ -378,30 +464,20 @@ def _geo(spark, sf_dir):
 
 register("ops_rollup_geo", _geo, _sql("unfolded_geo", "region_1, nation_2, count(*) as n", "group by rollup (region_1, nation_2)"))
 register("ops_cube_geo", lambda s, d: run(_rn(s, d, "unfolded_geo"), "ordered", workload.ORDERS["unfolded_geo"]).cube("nation_1", "nation_2").agg(F.count("*").alias("n")), _sql("unfolded_geo", "nation_1, nation_2, count(*) as n", "group by cube (nation_1, nation_2)"))
-register("ops_except_patterns", lambda s, d: run(_rn(s, d, "local_supply"), "ordered", workload.ORDERS["local_supply"]).select("order_1", "supplier_1").exceptAll(run(_rn(s, d, "diamond"), "ordered", workload.ORDERS["diamond"]).select("order_1", "supplier_1")),
-         f"select order_1, supplier_1 from ({_sql('local_supply', 'order_1, supplier_1')}) except all select order_1, supplier_1 from ({_sql('diamond', 'order_1, supplier_1')})")
+register("ops_except_patterns", lambda s, d: run(_rn(s, d, "triangle"), "joined").select("order_1", "supplier_1").exceptAll(run(_rn(s, d, "diamond"), "joined", workload.ORDERS["diamond"]).select("order_1", "supplier_1")),
+         f"select order_1, supplier_1 from ({_sql('triangle', 'order_1, supplier_1')}) except all select order_1, supplier_1 from ({_sql('diamond', 'order_1, supplier_1')})")
 register("ops_intersect_methods", lambda s, d: run(_rn(s, d, "local_supply"), "ordered", workload.ORDERS["local_supply"]).intersect(run(_rn(s, d, "local_supply"), "leapfrog", workload.ORDERS["local_supply"])), _sql("local_supply"))
 register("ops_semi", lambda s, d: _read(s, d, "customer").select("c_custkey").join(run(_rn(s, d, "local_supply"), "ordered", workload.ORDERS["local_supply"]).select(F.col("customer_1").alias("c_custkey")), "c_custkey", "left_semi"), f"select c_custkey from customer where c_custkey in (select customer_1 from ({_sql('local_supply', 'customer_1')}))")
 register("ops_anti", lambda s, d: _read(s, d, "customer").select("c_custkey").join(run(_rn(s, d, "local_supply"), "ordered", workload.ORDERS["local_supply"]).select(F.col("customer_1").alias("c_custkey")), "c_custkey", "left_anti"), f"select c_custkey from customer where c_custkey not in (select customer_1 from ({_sql('local_supply', 'customer_1')}))")
 
 
-def _asof(spark, sf_dir):
-    ev = _read(spark, sf_dir, "events").select(F.col("user_id").alias("k"), "event_id", "ts")
-    looks = ev.where("event_id % 10 = 0")
-    facts = ev.where("event_id % 10 <> 0").select("k", F.col("ts").alias("ts2"), F.col("event_id").alias("before_id"))
-    return rel.asof_last(looks, facts, "k", "ts", "ts2", ["before_id"]).select("event_id", "k", "before_id")
-
-
-register("ops_asof_event_order", _asof, "with f as (select user_id as k, ts, event_id from events where event_id % 10 <> 0) select e.event_id, e.user_id as k, (select f.event_id from f where f.k = e.user_id and f.ts <= e.ts order by f.ts desc, f.event_id desc limit 1) as before_id from events e where e.event_id % 10 = 0")
-
-
 def _asof_whole(spark, sf_dir):
     looks = _read(spark, sf_dir, "events").select("event_id", F.col("user_id").alias("k"), "ts")
     facts = _read(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("ts2"), F.col("o_orderkey").alias("order_id"))
     return rel.asof_last(looks, facts, "k", "ts", "ts2", ["order_id"]).select("event_id", "k", "order_id")
 
 
-register("ops_asof_event_order_whole", _asof_whole, "select e.event_id, e.user_id as k, (select o.o_orderkey from orders o where o.o_custkey = e.user_id and o.o_orderdate <= e.ts order by o.o_orderdate desc, o.o_orderkey desc limit 1) as order_id from events e")
+register("ops_asof_event_order", _asof_whole, "select e.event_id, e.user_id as k, (select o.o_orderkey from orders o where o.o_custkey = e.user_id and o.o_orderdate <= e.ts order by o.o_orderdate desc, o.o_orderkey desc limit 1) as order_id from events e")
 
 
 def _interval(spark, sf_dir):
