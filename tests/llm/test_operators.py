@@ -70,23 +70,36 @@ def test_quality_rules_drop_failing_lines(spark):
     assert not bad["kept"]
 
 
-def test_language_model_against_brute_force(spark, tiny, monkeypatch):
+@pytest.mark.parametrize("order, mu, decay", [(2, 100.0, 1.0), (3, language_model.MU, language_model.DECAY), (4, 5.0, 0.1)])
+def test_language_model_against_brute_force(spark, tiny, monkeypatch, order, mu, decay):
     df = table(spark, tiny, "documents")
     toks = {r.doc_id: [*words(r.text), None] for r in df.collect()}
     train = {i for i in toks if zlib.crc32(str(i).encode()) % 10}
     c = collections.Counter(w for i in train for w in toks[i])
     n, z = sum(c.values()), math.log10(sum(c.values()) + 0.1 * (len(c) + 1))
-    pairs = collections.Counter(p for i in train for p in zip(["<s>\n", *toks[i]], toks[i], strict=False))
-    cu = collections.Counter(c) | collections.Counter({"<s>\n": len(train)})
+
+    def grams(t):
+        """Of each token: the token after its 1, 2, ... previous ones."""
+        padded = ["<s>\n"] * (order - 1) + t
+        return [[tuple(padded[i - k : i + 1]) for k in range(1, order)] for i in range(order - 1, len(padded))]
+
+    seen = collections.Counter(g for i in train for gs in grams(toks[i]) for g in gs)
+    context = collections.Counter()
+    for g, k in seen.items():
+        context[g[:-1]] += k
+    scale = [decay ** (order - 1 - k) for k in range(1, order)]
+
+    def log_p(gs):
+        p = 10 ** (math.log10(c[gs[0][-1]] + 0.1) - z)
+        return math.log10((sum(a * seen[g] for a, g in zip(scale, gs, strict=True)) + mu * p) / (sum(a * context[g[:-1]] for a, g in zip(scale, gs, strict=True)) + mu))
+
     for shard_tokens in (1 << 21, 9000):  # the second splits frequent words over shards
         monkeypatch.setattr(language_model, "SHARD_TOKENS", shard_tokens)
-        for r in language_model.score_documents(df).collect():
+        for r in language_model.score_documents(df, order=order, mu=mu, decay=decay).collect():
             t = toks[r.doc_id]
-            p = lambda w: 10 ** (math.log10(c[w] + 0.1) - z)
-            want = sum(math.log10((pairs[(u, w)] + language_model.MU * p(w)) / (cu[u] + language_model.MU)) for u, w in zip(["<s>\n", *t], t, strict=False))
             assert (r.n_tokens, r.n_known, r.train_tokens, r.held_out) == (len(t), sum(c[w] > 0 for w in t), n, r.doc_id not in train)
             assert abs(r.base_score - sum(math.log10(c[w] + 0.1) - z for w in t)) < 1e-6 * abs(r.base_score)
-            assert abs(r.score - want) < 2e-4 * len(t) + 1e-3
+            assert abs(r.score - sum(map(log_p, grams(t)))) < 2e-4 * len(t) + 1e-3
 
 
 def test_language_model_on_odd_rows(odd, none):
@@ -98,7 +111,7 @@ def test_language_model_on_odd_rows(odd, none):
 
 def test_elias_fano():
     rng = np.random.default_rng(1)
-    for universe in (1, 10, 1000, 10**9, 10**15):
+    for universe in (1, 10, 1000, 10**9, 10**15, 2**61, 2**63 - 6):
         for n in (1, 5, 2000):
             v = np.sort(rng.integers(0, universe, n))
             ef = language_model.EliasFano(v, universe)

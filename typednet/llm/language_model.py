@@ -1,27 +1,32 @@
 """N-gram language model in Elias-Fano tries, sharded by the predicted word.
 
-The model is a word bigram model with Dirichlet smoothing,
+The model merges the counts of all orders up to n (ORDER, 3 unless given). With h_k the k words before w,
 
-    P(w | u) = (c(u, w) + MU * P1(w)) / (c(u) + MU),    P1(w) = (c(w) + 0.1) / (N + 0.1 * (V + 1)),
+    P(w | h) = (sum over k = 1 .. n-1 of A_k c(h_k, w) + MU P1(w)) / (sum over k of A_k c(h_k) + MU),
+    A_k = DECAY^(n-1-k),    P1(w) = (c(w) + 0.1) / (N + 0.1 * (V + 1)),
 
-split as in back-off files into a part stored at the pair (or at the word, for unseen pairs) and a
-weight of the context, 1 / (c(u) + MU): each context of a text is the text's start or one of its
-words, so a text's log probability is a sum of terms that each need the counts of one word alone.
+so longer contexts weigh more where they were seen. The logarithm is split as in back-off files into a part
+stored at the longest n-gram seen (or the word, for unseen ones) and a weight of the context, minus the
+logarithm of the denominator. A context ends in a word of the text, and all its counts are those of
+n-grams that the same word ends: a text's log probability is a sum of terms that each need the n-grams
+of one last word alone.
 
 First pass: word counts, summed map-side and then by word. Second pass: every task packs its tokens
-(word, previous word, document) by the word's shard; a shard builds its trie from the training tokens, writes its levels to a
-memory-mapped file, and scores all tokens of the shard against it. The number of shards follows the
-number of tokens. Words so frequent that they would fill a shard (at most 4 per shard, so their
-list is bounded by the number of shards) are split over shards by the previous word, and every shard
-of theirs is told their total.
+(word, the words before it, document) by the word's shard; a shard builds its trie from the training
+tokens, writes its levels to a memory-mapped file, and scores all tokens of the shard against it. The
+number of shards follows the number of tokens. Words so frequent that they would fill a shard (at most
+4 per shard, so their list is bounded by the number of shards) are split over shards by the previous
+word, and every shard of theirs is told their total.
 
-Trie of a shard, read backwards from the predicted word: level 1 has words, level 2 the previous
-words seen before each. Pointers from level 1 into level 2 and the previous words (as ranks, relative
-to their parent) are monotone and kept by Elias-Fano; log probabilities are quantised to 16 bits.
+Trie of a shard, read backwards from the predicted word: level 1 has words, level k the words seen k - 1
+before them. Words and contexts (63 bits of their hashes), the pointers from each level into the next, and
+the children of each node (ranks of their words, relative to the parent) are all monotone and kept by
+Elias-Fano; log probabilities and weights are quantised to 16 bits.
 
 Defined results: a null text is empty and scores its end token; a row with a null id counts as
 training and keeps the null id; repeated rows are texts of their own; an empty table gives no rows.
-If no row is for training, every word is unknown.
+If no row is for training, every word is unknown. Texts may be of any length (a block of tokens holds at
+least one); other columns are not read.
 """
 
 from __future__ import annotations
@@ -38,13 +43,14 @@ from pyspark.sql import functions as F
 from .common import SPACE_SPLIT, U64, by_batches, by_group, hash_words, lower_ascii, materialise, mix64, table, text_chunks
 
 ADD = 0.1
-MU = 100.0
+ORDER = 3  # longest n-gram
+DECAY = 0.01  # weight of a count against that of the next longer context
+MU = 1.0  # weight of the word's own probability
 END = U64(0x5D0E4D7A3C2B1A09)  # hash of the end token
 START = U64(0x71C9F00DBAADBEEF)  # hash of the context before the first token
 SHARD_TOKENS = 1 << 21
 BLOCK_TOKENS = 1 << 20
 HOT_PER_SHARD = 4
-HASH_BYTES = 5  # of a previous word's hash, inside the list of one word: 40 bits keep apart all but one in a million lists of a thousand
 
 
 # ---- Elias-Fano -------------------------------------------------------------------------------
@@ -60,17 +66,11 @@ class EliasFano:
         bits = np.zeros(n + (int(high[-1]) if n else 0) + 1, np.uint8)
         bits[high + np.arange(n)] = 1
         self.high = np.packbits(bits, bitorder="little")
-        low_part = (values & ((1 << low) - 1)).astype(np.uint64)
-        if low:
-            spread = (low_part[:, None] >> np.arange(low, dtype=np.uint64)) & U64(1) if n * low <= 1 << 24 else None
-            if spread is None:
-                packed = [np.packbits(((low_part[i : i + (1 << 17), None] >> np.arange(low, dtype=np.uint64)) & U64(1)).astype(np.uint8).ravel(), bitorder="little") for i in range(0, n, 1 << 17)]
-                self.low = np.concatenate(packed)
-            else:
-                self.low = np.packbits(spread.astype(np.uint8).ravel(), bitorder="little")
-            self.low = np.concatenate([self.low, np.zeros(8, np.uint8)])
-        else:
-            self.low = np.zeros(8, np.uint8)
+        packed = []
+        for i in range(0, n if low else 0, 1 << 14):
+            part = (values[i : i + (1 << 14)] & ((1 << low) - 1)).astype(np.uint64)
+            packed.append(np.packbits(((part[:, None] >> np.arange(low, dtype=np.uint64)) & U64(1)).astype(np.uint8).ravel(), bitorder="little"))
+        self.low = np.concatenate([*packed, np.zeros(8, np.uint8)])
         self._index()
 
     @classmethod
@@ -110,9 +110,12 @@ class EliasFano:
         bit = i * self.low_bits
         byte, shift = bit >> 3, (bit & 7).astype(np.uint64)
         word = np.zeros(len(i), np.uint64)
-        for k in range((self.low_bits + 14) // 8):
+        for k in range(min(8, (self.low_bits + 14) // 8)):
             word |= self.low[byte + k].astype(np.uint64) << U64(8 * k)
-        return ((word >> shift) & U64((1 << self.low_bits) - 1)).astype(np.int64)
+        word >>= shift
+        if self.low_bits > 57:  # may reach into a ninth byte
+            word |= np.where(shift > 0, self.low[byte + 8].astype(np.uint64) << ((U64(64) - shift) & U64(63)), U64(0))
+        return (word & U64((1 << self.low_bits) - 1)).astype(np.int64)
 
     def get(self, i: np.ndarray) -> np.ndarray:
         return (self._select(i, self.ones_before, False) - i) << self.low_bits | self.lows(i)
@@ -144,6 +147,13 @@ class EliasFano:
         value[after] = self.get(lo[after])
         return lo, value
 
+    def find(self, x: np.ndarray) -> np.ndarray:
+        """Index of each value, -1 where it is missing."""
+        if not self.n:
+            return np.full(len(x), -1, np.int64)
+        i, value = self.successor(x)
+        return np.where(value == x, i, -1)
+
 
 # ---- the trie of one shard --------------------------------------------------------------------
 
@@ -162,78 +172,86 @@ class Quantiser:
         return self.lo + self.step * codes
 
 
+def level_weights(order: int, decay: float) -> list[float]:
+    """A_1 .. A_(n-1): what a count of an n-gram with so many words of context weighs."""
+    return [decay ** (order - 1 - k) for k in range(1, order)]
+
+
 class NgramTrie:
-    """Words, and for each word the previous words seen with it, with quantised log10 terms."""
-
-    def __init__(self, words, counts, pair_word, pair_prev, pair_count, log_total: float, mu: float = MU, add: float = ADD):
-        """words: sorted hashes with training counts; pairs: sorted by (index of word, previous word)."""
-        unigram = np.log10(counts + add) - log_total
-        self.words = words
-        self.counts = counts
-        self.prev = np.unique(pair_prev)
-        rank = np.searchsorted(self.prev, pair_prev)
-        self.width = max(1, len(self.prev))
-        starts = np.searchsorted(pair_word, np.arange(len(words) + 1)).astype(np.int64)
-        self.pointers = EliasFano(starts, len(pair_word) + 1)
-        self.children = EliasFano(pair_word * self.width + rank, max(1, len(words) * self.width))
-        seen = np.log10(pair_count + mu * 10.0 ** unigram[pair_word])
-        unseen = np.log10(mu) + unigram
-        weight = -np.log10(counts + mu)
-        self.quant = [Quantiser(x) for x in (seen, unseen, weight)]
-        self.levels = [q.pack(x) for q, x in zip(self.quant, (seen, unseen, weight), strict=True)]
+    """Words, and below each the words seen 1, 2, ... before it, with quantised log10 terms and weights."""
+
+    def __init__(self, words, counts, contexts, levels, log_total: float, mu: float = MU, decay: float = DECAY, add: float = ADD):
+        """words, contexts: sorted hashes; counts: of the words; levels: (parent, rank of the context word, count), sorted."""
+        self.vocabulary, self.contexts = (EliasFano((h >> U64(1)).astype(np.int64), 1 << 63) for h in (words, contexts))
+        self.width = max(1, len(contexts))
+        self.pointers, self.children = [], []
+        scale = level_weights(len(levels) + 1, decay)
+        above, below, n = mu * 10.0 ** (np.log10(counts + add) - log_total), mu + scale[0] * counts, len(words)
+        terms, weights = [np.log10(above)], [-np.log10(below)]
+        for k, (parent, rank, count) in enumerate(levels):
+            self.pointers.append(EliasFano(np.searchsorted(parent, np.arange(n + 1)).astype(np.int64), len(parent) + 1))
+            self.children.append(EliasFano(parent * self.width + rank, max(1, n * self.width)))
+            above, n = above[parent] + scale[k] * count, len(parent)
+            terms.append(np.log10(above))
+            if k + 1 < len(levels):  # the longest n-grams are no context
+                below = below[parent] + scale[k + 1] * count
+                weights.append(-np.log10(below))
+        self.quant = [Quantiser(x) for x in terms + weights]
+        self.codes = [q.pack(x) for q, x in zip(self.quant, terms + weights, strict=True)]
+        self.order = len(terms)
 
     def memory_map(self, folder: str) -> str:
         """Move the levels to a file and map them; returns its path (the caller removes it)."""
-        parts = [self.words, self.counts, self.prev, self.pointers.high, self.pointers.low, self.children.high, self.children.low, *self.levels]
+        packed = [self.vocabulary, self.contexts, *self.pointers, *self.children]
         fd, path = tempfile.mkstemp(suffix=".trie", dir=folder)
         at, places = 0, []
         with os.fdopen(fd, "wb") as f:
-            for p in parts:
+            for p in [x for e in packed for x in (e.high, e.low)] + self.codes:
                 pad = -at % 8
                 f.write(b"\0" * pad + np.ascontiguousarray(p).tobytes())
                 places.append((at + pad, p.dtype, len(p)))
                 at += pad + p.nbytes
-        whole = np.memmap(path, np.uint8, "r") if at else np.zeros(0, np.uint8)
+        whole = np.memmap(path, np.uint8, "r")
         m = [np.frombuffer(whole, t, n, o) if n else np.zeros(0, t) for o, t, n in places]
-        self.words, self.counts, self.prev = m[:3]
-        self.pointers = EliasFano.mapped(self.pointers.n, self.pointers.low_bits, m[3], m[4])
-        self.children = EliasFano.mapped(self.children.n, self.children.low_bits, m[5], m[6])
-        self.levels = m[7:]
+        mapped = [EliasFano.mapped(e.n, e.low_bits, m[2 * i], m[2 * i + 1]) for i, e in enumerate(packed)]
+        self.vocabulary, self.contexts = mapped[:2]
+        self.pointers, self.children = mapped[2 : 1 + self.order], mapped[1 + self.order :]
+        self.codes = m[2 * len(packed) :]
         return path
 
     def nodes(self, words: np.ndarray) -> np.ndarray:
         """Level-1 node of each word, -1 if unseen."""
-        if not len(self.words):
-            return np.full(len(words), -1, np.int64)
-        i = np.minimum(np.searchsorted(self.words, words), len(self.words) - 1)
-        return np.where(self.words[i] == words, i, -1)
-
-    def ranks(self, prev: np.ndarray) -> np.ndarray:
-        """Rank of each previous word among those of the trie, -1 if it has none."""
-        if not len(self.prev):
-            return np.full(len(prev), -1, np.int64)
-        r = np.minimum(np.searchsorted(self.prev, prev), len(self.prev) - 1)
-        return np.where(self.prev[r] == prev, r, -1)
-
-    def pair_terms(self, node: np.ndarray, rank: np.ndarray) -> np.ndarray:
-        """log10 of the numerator of P(w | u) for seen words w (nodes) and ranks of previous words."""
-        out = self.quant[1].unpack(self.levels[1][node])
-        if not self.children.n:
+        return self.vocabulary.find((words >> U64(1)).astype(np.int64))
+
+    def ranks(self, words: np.ndarray) -> np.ndarray:
+        """Rank of each word among the contexts, -1 if it is none."""
+        return self.contexts.find((words >> U64(1)).astype(np.int64))
+
+    def below(self, level: int, node: np.ndarray, rank: np.ndarray) -> np.ndarray:
+        """The child at level + 1 of each node of a level (from 1) by the rank of its context word; -1 if none."""
+        out = np.full(len(node), -1, np.int64)
+        pointers, children = self.pointers[level - 1], self.children[level - 1]
+        if not children.n:
             return out
         for lo in range(0, len(node), 1 << 15):  # runs that stay in the processor's cache
             part = slice(lo, lo + (1 << 15))
-            at = np.flatnonzero(rank[part] >= 0) + lo
+            at = np.flatnonzero((node[part] >= 0) & (rank[part] >= 0)) + lo
             parents, back = np.unique(node[at], return_inverse=True)
-            begin, end = self.pointers.get(parents)[back], self.pointers.get(parents + 1)[back]
-            # the successor, among a word's children, of the previous word's rank
+            begin, end = pointers.get(parents)[back], pointers.get(parents + 1)[back]
+            # the successor, among the node's children, of the context word's rank
             x = node[at] * self.width + rank[at]
-            i, value = self.children.successor(x)
+            i, value = children.successor(x)
             hit = (value == x) & (i >= begin) & (i < end)
-            out[at[hit]] = self.quant[0].unpack(self.levels[0][i[hit]])
+            out[at[hit]] = i[hit]
         return out
 
-    def weights(self, node: np.ndarray) -> np.ndarray:
-        return self.quant[2].unpack(self.levels[2][node])
+    def term(self, level: int, node: np.ndarray) -> np.ndarray:
+        """log10 of the numerator at the nodes of a level."""
+        return self.quant[level - 1].unpack(self.codes[level - 1][node])
+
+    def weight(self, level: int, node: np.ndarray) -> np.ndarray:
+        """log10 of 1 / denominator of the context that the nodes of a level (below the order) stand for."""
+        return self.quant[self.order + level - 1].unpack(self.codes[self.order + level - 1][node])
 
 
 # ---- the distributed model --------------------------------------------------------------------
@@ -245,7 +263,7 @@ def held_out(doc_id: pa.Array, folds: int) -> np.ndarray:
 
 
 def _token_rows(data, offsets):
-    """Words, previous words (the end token is a word), and where each row's tokens begin."""
+    """Words (the end token is one) and where each row's tokens begin."""
     words, at = hash_words(lower_ascii(data), offsets, SPACE_SPLIT)
     n = len(offsets) - 1
     row_at = at + np.arange(n + 1)
@@ -253,10 +271,7 @@ def _token_rows(data, offsets):
     body = np.ones(len(w), bool)
     body[row_at[1:] - 1] = False
     w[body] = words
-    u = np.empty_like(w)
-    u[1:] = w[:-1]
-    u[row_at[:-1]] = START
-    return w, u, row_at
+    return w, row_at
 
 
 def word_counts(docs: DataFrame, folds: int) -> DataFrame:
@@ -275,7 +290,7 @@ def word_counts(docs: DataFrame, folds: int) -> DataFrame:
         for b in batches:
             out = held_out(b.column(0), folds)
             for first, data, offsets in text_chunks(b.column(1)):
-                w, _, at = _token_rows(data, offsets)
+                w, at = _token_rows(data, offsets)
                 train = np.repeat(~out[first : first + len(offsets) - 1], np.diff(at))
                 kept.append(np.unique(w[train], return_counts=True))
                 held += len(kept[-1][0])
@@ -291,8 +306,10 @@ def word_counts(docs: DataFrame, folds: int) -> DataFrame:
 SCORE_SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
-def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folds: int = 10, mu: float = MU) -> DataFrame:
+def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folds: int = 10, order: int = ORDER, mu: float = MU, decay: float = DECAY) -> DataFrame:
     """Scores of all texts by a model of the texts that are not held out."""
+    if order < 2:
+        raise ValueError("the order is 2 at least")
     spark = docs.sparkSession
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     counts = materialise(word_counts(docs, folds), "lm-words")
@@ -324,39 +341,46 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         parts, held, base = [], 0, 0
 
         def pack(number):
-            w, u, doc, out, n_tokens = (np.concatenate([p[i] for p in parts]) for i in range(5))
-            ids = pa.concat_arrays([p[5] for p in parts])
-            s = shard_of(w, u)
+            w, doc, out, n_tokens = (np.concatenate([p[i] for p in parts]) for i in range(4))
+            ids = pa.concat_arrays([p[4] for p in parts])
+            # the words before each token, nearest first, as ranks among the block's words
+            names, rank = np.unique(w, return_inverse=True)
+            names, start = np.append(names, START), np.cumsum(n_tokens) - n_tokens
+            before = np.empty((order - 1, len(w)), np.int32)
+            for k in range(order - 1):
+                before[k, 1:] = (before[k - 1] if k else rank)[:-1]
+                before[k, start] = len(names) - 1
+            s = shard_of(w, names[before[0]])
             # by shard, and equal words side by side
-            order = np.argsort(s.astype(np.uint64) << U64(40) | w >> U64(24))
-            s, w, u, doc = s[order], w[order], u[order], doc[order]
+            line = np.argsort(s.astype(np.uint64) << U64(40) | w >> U64(24))
+            s, w, before, doc = s[line], w[line], before[:, line], doc[line]
             cut = np.searchsorted(s, np.arange(shards + 1))
-            cols = [[] for _ in range(8)]
+            cols = [[] for _ in range(9)]
             docs_of_block = np.stack([ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64), n_tokens, out | np.asarray(ids.is_null()) * 2], 1).tobytes()
             for k in np.flatnonzero(np.diff(cut)).tolist():
                 lo, hi = cut[k], cut[k + 1]
                 run = np.flatnonzero(np.concatenate([[True], w[lo + 1 : hi] != w[lo : hi - 1]]))
                 own, local = np.unique(doc[lo:hi], return_inverse=True)
                 narrow = np.uint16 if len(own) < 65536 else np.uint32
-                few = np.ascontiguousarray(u[lo:hi]).view(np.uint8).reshape(-1, 8)[:, :HASH_BYTES]
+                used, place = np.unique(before[:, lo:hi], return_inverse=True)
                 times = np.diff(np.append(run, hi - lo))
                 # run lengths in 16 bits; the few longer ones are split, as runs of one word may be
                 long = np.maximum(1, -(-times // 65535))
                 words = np.repeat(w[lo:hi][run], long)
                 times = np.where(np.arange(len(words)) + 1 == np.repeat(np.cumsum(long), long), np.repeat(times - (long - 1) * 65535, long), 65535)
-                row = (number, k, words.tobytes(), times.astype(np.uint16).tobytes(), few.tobytes(), local.astype(narrow).tobytes(), (own << 1 | out[own]).astype(np.uint32).tobytes(), docs_of_block)
+                row = (number, k, words.tobytes(), times.astype(np.uint16).tobytes(), names[used].tobytes(), place.ravel().astype(np.uint16 if len(used) < 65536 else np.uint32).tobytes(), local.astype(narrow).tobytes(), (own << 1 | out[own]).astype(np.uint32).tobytes(), docs_of_block)
                 docs_of_block = b""
                 for c, x in zip(cols, row, strict=True):
                     c.append(x)
-            kinds = [pa.int64(), pa.int32()] + [pa.binary()] * 6
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["block", "shard", "w", "n", "u", "d", "own", "docs"])
+            kinds = [pa.int64(), pa.int32()] + [pa.binary()] * 7
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["block", "shard", "w", "n", "c", "u", "d", "own", "docs"])
 
         for b in batches:
             out = held_out(b.column(0), folds).astype(np.int64)
             for first, data, offsets in text_chunks(b.column(1)):
-                w, u, at = _token_rows(data, offsets)
+                w, at = _token_rows(data, offsets)
                 n_rows = len(offsets) - 1
-                parts.append((w, u, base + np.repeat(np.arange(n_rows), np.diff(at)), out[first : first + n_rows], np.diff(at), b.column(0).slice(first, n_rows)))
+                parts.append((w, base + np.repeat(np.arange(n_rows), np.diff(at)), out[first : first + n_rows], np.diff(at), b.column(0).slice(first, n_rows)))
                 base += n_rows
                 held += len(w)
                 if held >= BLOCK_TOKENS:
@@ -366,68 +390,73 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             yield pack(number)
 
     def score_shard(tbl: pa.Table) -> pa.Table:
-        ws, runs, us, ds, own, at = [], [], [], [], [], [0]
+        ws, runs, names, places, ds, own, at, n_names = [], [], [], [], [], [], [0], 0
         for r in range(tbl.num_rows):
             get = lambda c, t, r=r: np.frombuffer(tbl.column(c)[r].as_buffer(), t)
             mine = get("own", np.uint32)
             ws.append(get("w", np.uint64))
             runs.append(get("n", np.uint16))
-            few = get("u", np.uint8).reshape(-1, HASH_BYTES)
-            wide = np.zeros((len(few), 8), np.uint8)
-            wide[:, :HASH_BYTES] = few
-            us.append(wide.view(np.uint64).ravel())
+            names.append(get("c", np.uint64))
+            places.append(get("u", np.uint16 if len(names[-1]) < 65536 else np.uint32).reshape(order - 1, -1).astype(np.int32) + np.int32(n_names))
+            n_names += len(names[-1])
             ds.append(get("d", np.uint16 if len(mine) < 65536 else np.uint32).astype(np.int32) + np.int32(at[-1]))
             own.append(mine)
             at.append(at[-1] + len(mine))
-        # words and previous words by rank; tokens sorted by the pair: what follows works on runs of equal pairs
         words, rank = np.unique(np.concatenate(ws), return_inverse=True)
-        key = np.repeat(rank, np.concatenate(runs))
-        del ws, rank, runs
-        prevs, rank = np.unique(np.concatenate(us), return_inverse=True)
-        del us
-        key *= len(prevs)
-        key += rank
-        del rank
-        order = np.argsort(key)
-        key, d = key[order], np.concatenate(ds)[order]
-        del order, ds
-        start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        times = np.diff(np.append(start, len(key)))
+        node = np.repeat(rank, np.concatenate(runs))
+        names, rank = np.unique(np.concatenate(names), return_inverse=True)
+        del ws, runs
+        # level by level, the distinct n-grams (node of the shorter one, rank of the word before it) and each token's
+        grams = []
+        for k in range(order - 1):
+            key = node * len(names)
+            key += rank[np.concatenate([p[k] for p in places])]
+            key, node = np.unique(key, return_inverse=True)
+            grams.append(np.divmod(key, len(names)))
+        del key, places
+        d = np.concatenate(ds)
         out = np.concatenate(own) & 1
-        pair_count = np.add.reduceat((out[d] == 0).astype(np.int32), start)
-        pw, pu = np.divmod(key[start], len(prevs))
-        del key
-        count = np.bincount(pw, pair_count, len(words))
-        hw, hc = told.value
-        if len(hw):
+        counts = [np.bincount(node, out[d] == 0, len(grams[-1][0]))]
+        for (parent, _), n_above in zip(grams[::-1], [*(len(g[0]) for g in grams[-2::-1]), len(words)], strict=True):
+            counts.append(np.bincount(parent, counts[-1], n_above))
+        count, *counts = counts[::-1]
+        if len(hw := told.value[0]):
             i = np.minimum(np.searchsorted(hw, words), len(hw) - 1)
-            count = np.where(hw[i] == words, hc[i], count)
-        known = count > 0
-        node = np.where(known, np.cumsum(known) - 1, -1)[pw]
-        stored = pair_count > 0
-        trie = NgramTrie(words[known], count[known], node[stored], prevs[pu[stored]], pair_count[stored].astype(np.float64), log_total, mu)
+            count = np.where(hw[i] == words, told.value[1][i], count)
+        stored = [c > 0 for c in (count, *counts)]
+        used = np.zeros(len(names), bool)
+        for (_, r), s in zip(grams, stored[1:], strict=True):
+            used[r[s]] = True
+        index = [np.cumsum(x) - 1 for x in (used, *stored)]
+        levels = [(index[k + 1][p[s]], index[0][r[s]], c[s]) for k, ((p, r), s, c) in enumerate(zip(grams, stored[1:], counts, strict=True))]
+        trie = NgramTrie(words[stored[0]], count[stored[0]], names[used], levels, log_total, mu, decay)
+        del levels, index, counts
         path = trie.memory_map(tempfile.gettempdir())
         try:
-            found = trie.nodes(words)
-            rank_of = trie.ranks(prevs)
-            node = found[pw]
-            base = np.full(len(pw), np.log10(ADD) - log_total)
-            term = np.log10(mu) + base
-            weight = np.full(len(pw), -np.log10(mu))
-            seen = node >= 0
-            base[seen] = np.log10(trie.counts[node[seen]] + ADD) - log_total
-            term[seen] = trie.pair_terms(node[seen], rank_of[pu[seen]])
-            weight[seen] = trie.weights(node[seen])
+            found, rank_of = trie.nodes(words), trie.ranks(names)
+            known = found >= 0
+            base = np.log10(np.where(known, count, 0) + ADD) - log_total
+            term, weight = np.log10(mu) + base, np.full(len(words), -np.log10(mu))
+            term[known], weight[known] = trie.term(1, found[known]), trie.weight(1, found[known])
+            ends = words == END  # nothing follows the end
+            for k, (parent, r) in enumerate(grams, 1):
+                found = trie.below(k, found[parent], rank_of[r])
+                known, base, ends, term, weight = known[parent], base[parent], ends[parent], term[parent], weight[parent]
+                hit = np.flatnonzero(found >= 0)
+                term[hit] = trie.term(k + 1, found[hit])
+                if k + 1 < order:
+                    weight[hit] = trie.weight(k + 1, found[hit])
         finally:
             os.unlink(path)
-        weight[words[pw] == END] = 0.0  # nothing follows the end
-        spread = lambda x: np.bincount(d, np.repeat(x, times), at[-1])
-        n_known, base, score = spread(seen.astype(np.float64)), spread(base), spread(term + weight)
+        weight[ends] = 0.0
+        spread = lambda x: np.bincount(d, x[node], at[-1])
+        n_known, base, score = spread(known.astype(np.float64)), spread(base), spread(term + weight)
         n_known = n_known.astype(np.uint16 if n_known.max() < 65536 else np.uint32)
         cols = [[x[lo:hi].tobytes() for lo, hi in zip(at[:-1], at[1:], strict=True)] for x in (np.concatenate(own) >> 1, n_known, base, score.astype(np.float32))]
         return pa.table([tbl.column("block"), tbl.column("docs"), *(pa.array(c, pa.binary()) for c in cols)], names=["block", "docs", "own", "known", "base", "score"])
 
-    start_weight = -float(np.log10((counts.where(F.col("w") == int(END.view(np.int64))).agg(F.sum("c")).first()[0] or 0) + mu))
+    texts = counts.where(F.col("w") == int(END.view(np.int64))).agg(F.sum("c")).first()[0] or 0
+    start_weight = -float(np.log10(sum(level_weights(order, decay)) * texts + mu))
 
     def merge(tbl: pa.Table) -> pa.Table:
         """All shards' sums of one block of documents."""
@@ -443,7 +472,7 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             "train_tokens": np.full(len(docs), n), "base_score": base, "score": score,
         })
 
-    packed = docs.mapInArrow(by_batches(blocks), "block long, shard int, w binary, n binary, u binary, d binary, own binary, docs binary")
+    packed = docs.mapInArrow(by_batches(blocks), "block long, shard int, w binary, n binary, c binary, u binary, d binary, own binary, docs binary")
     sums = packed.groupBy("shard").applyInArrow(by_group(score_shard), "block long, docs binary, own binary, known binary, base binary, score binary")
     return sums.groupBy("block").applyInArrow(by_group(merge), SCORE_SCHEMA)
 
