@@ -7,6 +7,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from typednet.llm import chat_format, decontaminate, jaccard_join, language_model, line_dedup, packing, quality_classifier, quality_rules, sharding, warc
@@ -121,6 +122,12 @@ def test_elias_fano():
             j = np.searchsorted(v, x)
             assert (i == j).all() and (value == np.where(j < n, v[np.minimum(j, n - 1)], -1)).all()
             assert len(ef.high) + len(ef.low) <= n * (ef.low_bits + 3) / 8 + 16
+            assert (ef.all() == v).all()
+    for width in (0, 1, 7, 16, 58, 63):
+        v = rng.integers(0, 1 << width, 70_000)
+        assert (language_model.read_bits(language_model.pack_bits(v, width), width, np.arange(len(v))) == v).all()
+    keys = np.sort(rng.integers(0, 2**63 - 1, 1000))
+    assert (language_model.ascending_from(pa.py_buffer(language_model.ascending_to_bytes(keys))) == keys).all()
 
 
 def test_sharding(odd, none, spark, tiny):

@@ -56,23 +56,48 @@ HOT_PER_SHARD = 4
 # ---- Elias-Fano -------------------------------------------------------------------------------
 
 
+def pack_bits(values: np.ndarray, width: int) -> np.ndarray:
+    """The low `width` bits of each value, one after the other; 9 spare bytes, as readers look ahead."""
+    step = 1 << 16
+    out = []
+    for i in range(0, len(values) if width else 0, step):
+        bits = np.unpackbits(values[i : i + step].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, count=width, bitorder="little")
+        out.append(np.packbits(bits.ravel(), bitorder="little"))
+    return np.concatenate([*out, np.zeros(9, np.uint8)])
+
+
+def read_bits(packed: np.ndarray, width: int, i: np.ndarray) -> np.ndarray:
+    """Values of pack_bits at the places i."""
+    if not width:
+        return np.zeros(len(i), np.int64)
+    bit = i * width
+    byte, shift = bit >> 3, (bit & 7).astype(np.uint64)
+    word = np.zeros(len(i), np.uint64)
+    for k in range(min(8, (width + 14) // 8)):
+        word |= packed[byte + k].astype(np.uint64) << U64(8 * k)
+    word >>= shift
+    if width > 57:  # may reach into a ninth byte
+        word |= np.where(shift > 0, packed[byte + 8].astype(np.uint64) << ((U64(64) - shift) & U64(63)), U64(0))
+    return (word & U64((1 << width) - 1)).astype(np.int64)
+
+
 class EliasFano:
     """Ascending integers below `universe`: low bits packed, high bits in unary."""
 
     def __init__(self, values: np.ndarray, universe: int):
         self.n = n = len(values)
-        self.low_bits = low = max(0, int(np.floor(np.log2(max(universe, 1) / n)))) if n else 0
+        self.low_bits = low = self.width(n, universe)
         high = (values >> low).astype(np.int64)
         bits = np.zeros(n + (int(high[-1]) if n else 0) + 1, np.uint8)
         bits[high + np.arange(n)] = 1
         self.high = np.packbits(bits, bitorder="little")
-        packed = []
-        for i in range(0, n if low else 0, 1 << 14):
-            part = (values[i : i + (1 << 14)] & ((1 << low) - 1)).astype(np.uint64)
-            packed.append(np.packbits(((part[:, None] >> np.arange(low, dtype=np.uint64)) & U64(1)).astype(np.uint8).ravel(), bitorder="little"))
-        self.low = np.concatenate([*packed, np.zeros(8, np.uint8)])
+        self.low = pack_bits(values, low)
         self._index()
 
+    @staticmethod
+    def width(n: int, universe: int) -> int:
+        return max(0, int(np.floor(np.log2(max(universe, 1) / n)))) if n else 0
+
     @classmethod
     def mapped(cls, n: int, low_bits: int, high: np.ndarray, low: np.ndarray) -> EliasFano:
         self = cls.__new__(cls)
@@ -105,17 +130,7 @@ class EliasFano:
         return at
 
     def lows(self, i: np.ndarray) -> np.ndarray:
-        if not self.low_bits:
-            return np.zeros(len(i), np.int64)
-        bit = i * self.low_bits
-        byte, shift = bit >> 3, (bit & 7).astype(np.uint64)
-        word = np.zeros(len(i), np.uint64)
-        for k in range(min(8, (self.low_bits + 14) // 8)):
-            word |= self.low[byte + k].astype(np.uint64) << U64(8 * k)
-        word >>= shift
-        if self.low_bits > 57:  # may reach into a ninth byte
-            word |= np.where(shift > 0, self.low[byte + 8].astype(np.uint64) << ((U64(64) - shift) & U64(63)), U64(0))
-        return (word & U64((1 << self.low_bits) - 1)).astype(np.int64)
+        return read_bits(self.low, self.low_bits, i)
 
     def get(self, i: np.ndarray) -> np.ndarray:
         return (self._select(i, self.ones_before, False) - i) << self.low_bits | self.lows(i)
@@ -147,6 +162,11 @@ class EliasFano:
         value[after] = self.get(lo[after])
         return lo, value
 
+    def all(self) -> np.ndarray:
+        ones = np.flatnonzero(np.unpackbits(self.high, bitorder="little"))
+        i = np.arange(self.n)
+        return (ones - i) << self.low_bits | self.lows(i)
+
     def find(self, x: np.ndarray) -> np.ndarray:
         """Index of each value, -1 where it is missing."""
         if not self.n:
@@ -172,6 +192,27 @@ class Quantiser:
         return self.lo + self.step * codes
 
 
+def bits_for(n: int) -> int:
+    """Bits that the numbers below n take."""
+    return int(n - 1).bit_length()
+
+
+def key63(hashes: np.ndarray) -> np.ndarray:
+    """63 bits of hashes, in the same order, as Elias-Fano takes them."""
+    return (hashes >> U64(1)).astype(np.int64)
+
+
+def ascending_to_bytes(keys: np.ndarray) -> bytes:
+    packed = EliasFano(keys, 1 << 63)
+    return np.array([packed.n, len(packed.high)], np.int64).tobytes() + packed.high.tobytes() + packed.low.tobytes()
+
+
+def ascending_from(data) -> np.ndarray:
+    n, high = np.frombuffer(data, np.int64, 2).tolist()
+    rest = np.frombuffer(data, np.uint8)[16:]
+    return EliasFano.mapped(n, EliasFano.width(n, 1 << 63), rest[:high], rest[high:]).all()
+
+
 def level_weights(order: int, decay: float) -> list[float]:
     """A_1 .. A_(n-1): what a count of an n-gram with so many words of context weighs."""
     return [decay ** (order - 1 - k) for k in range(1, order)]
@@ -181,8 +222,8 @@ class NgramTrie:
     """Words, and below each the words seen 1, 2, ... before it, with quantised log10 terms and weights."""
 
     def __init__(self, words, counts, contexts, levels, log_total: float, mu: float = MU, decay: float = DECAY, add: float = ADD):
-        """words, contexts: sorted hashes; counts: of the words; levels: (parent, rank of the context word, count), sorted."""
-        self.vocabulary, self.contexts = (EliasFano((h >> U64(1)).astype(np.int64), 1 << 63) for h in (words, contexts))
+        """words, contexts: sorted keys of key63; counts: of the words; levels: (parent, rank of the context word, count), sorted."""
+        self.vocabulary, self.contexts = (EliasFano(keys, 1 << 63) for keys in (words, contexts))
         self.width = max(1, len(contexts))
         self.pointers, self.children = [], []
         scale = level_weights(len(levels) + 1, decay)
@@ -221,11 +262,11 @@ class NgramTrie:
 
     def nodes(self, words: np.ndarray) -> np.ndarray:
         """Level-1 node of each word, -1 if unseen."""
-        return self.vocabulary.find((words >> U64(1)).astype(np.int64))
+        return self.vocabulary.find(words)
 
     def ranks(self, words: np.ndarray) -> np.ndarray:
         """Rank of each word among the contexts, -1 if it is none."""
-        return self.contexts.find((words >> U64(1)).astype(np.int64))
+        return self.contexts.find(words)
 
     def below(self, level: int, node: np.ndarray, rank: np.ndarray) -> np.ndarray:
         """The child at level + 1 of each node of a level (from 1) by the rank of its context word; -1 if none."""
@@ -344,12 +385,12 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             w, doc, out, n_tokens = (np.concatenate([p[i] for p in parts]) for i in range(4))
             ids = pa.concat_arrays([p[4] for p in parts])
             # the words before each token, nearest first, as ranks among the block's words
-            names, rank = np.unique(w, return_inverse=True)
-            names, start = np.append(names, START), np.cumsum(n_tokens) - n_tokens
+            names, rank = np.unique(np.append(w, START), return_inverse=True)
+            start = np.cumsum(n_tokens) - n_tokens
             before = np.empty((order - 1, len(w)), np.int32)
             for k in range(order - 1):
-                before[k, 1:] = (before[k - 1] if k else rank)[:-1]
-                before[k, start] = len(names) - 1
+                before[k, 1:] = (before[k - 1] if k else rank[:-1])[:-1]
+                before[k, start] = rank[-1]
             s = shard_of(w, names[before[0]])
             # by shard, and equal words side by side
             line = np.argsort(s.astype(np.uint64) << U64(40) | w >> U64(24))
@@ -361,14 +402,13 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 lo, hi = cut[k], cut[k + 1]
                 run = np.flatnonzero(np.concatenate([[True], w[lo + 1 : hi] != w[lo : hi - 1]]))
                 own, local = np.unique(doc[lo:hi], return_inverse=True)
-                narrow = np.uint16 if len(own) < 65536 else np.uint32
                 used, place = np.unique(before[:, lo:hi], return_inverse=True)
                 times = np.diff(np.append(run, hi - lo))
                 # run lengths in 16 bits; the few longer ones are split, as runs of one word may be
                 long = np.maximum(1, -(-times // 65535))
                 words = np.repeat(w[lo:hi][run], long)
                 times = np.where(np.arange(len(words)) + 1 == np.repeat(np.cumsum(long), long), np.repeat(times - (long - 1) * 65535, long), 65535)
-                row = (number, k, words.tobytes(), times.astype(np.uint16).tobytes(), names[used].tobytes(), place.ravel().astype(np.uint16 if len(used) < 65536 else np.uint32).tobytes(), local.astype(narrow).tobytes(), (own << 1 | out[own]).astype(np.uint32).tobytes(), docs_of_block)
+                row = (number, k, words.tobytes(), times.astype(np.uint16).tobytes(), ascending_to_bytes(key63(names[used])), pack_bits(place.ravel(), bits_for(len(used))).tobytes(), pack_bits(local, bits_for(len(own))).tobytes(), (own << 1 | out[own]).astype(np.uint32).tobytes(), docs_of_block)
                 docs_of_block = b""
                 for c, x in zip(cols, row, strict=True):
                     c.append(x)
@@ -396,10 +436,12 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             mine = get("own", np.uint32)
             ws.append(get("w", np.uint64))
             runs.append(get("n", np.uint16))
-            names.append(get("c", np.uint64))
-            places.append(get("u", np.uint16 if len(names[-1]) < 65536 else np.uint32).reshape(order - 1, -1).astype(np.int32) + np.int32(n_names))
+            names.append(ascending_from(tbl.column("c")[r].as_buffer()))
+            n = int(runs[-1].sum(dtype=np.int64))
+            place = read_bits(get("u", np.uint8), bits_for(len(names[-1])), np.arange(n * (order - 1)))
+            places.append(place.astype(np.int32).reshape(order - 1, n) + np.int32(n_names))
             n_names += len(names[-1])
-            ds.append(get("d", np.uint16 if len(mine) < 65536 else np.uint32).astype(np.int32) + np.int32(at[-1]))
+            ds.append(read_bits(get("d", np.uint8), bits_for(len(mine)), np.arange(n)).astype(np.int32) + np.int32(at[-1]))
             own.append(mine)
             at.append(at[-1] + len(mine))
         words, rank = np.unique(np.concatenate(ws), return_inverse=True)
@@ -429,11 +471,11 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             used[r[s]] = True
         index = [np.cumsum(x) - 1 for x in (used, *stored)]
         levels = [(index[k + 1][p[s]], index[0][r[s]], c[s]) for k, ((p, r), s, c) in enumerate(zip(grams, stored[1:], counts, strict=True))]
-        trie = NgramTrie(words[stored[0]], count[stored[0]], names[used], levels, log_total, mu, decay)
+        trie = NgramTrie(key63(words[stored[0]]), count[stored[0]], names[used], levels, log_total, mu, decay)
         del levels, index, counts
         path = trie.memory_map(tempfile.gettempdir())
         try:
-            found, rank_of = trie.nodes(words), trie.ranks(names)
+            found, rank_of = trie.nodes(key63(words)), trie.ranks(names)
             known = found >= 0
             base = np.log10(np.where(known, count, 0) + ADD) - log_total
             term, weight = np.log10(mu) + base, np.full(len(words), -np.log10(mu))
