@@ -1,8 +1,8 @@
 import pytest
 
-from typednet import queries, workload
+from typednet import measure, queries, workload
 from typednet.kernels.local import depth_first, frontier_search, to_csr
-from typednet.methods.search import brute, run, search
+from typednet.methods.search import brute, role_network, run, search
 from typednet.network import expand
 from typednet.operators.prune import preprune, violators
 from typednet.plans import bounds as B
@@ -169,3 +169,12 @@ def test_joint_reduction_against_the_plain_rule(spark, tiny, name):
             if all(cand.values()):
                 want.append(tuple(int(some[r][i]) for r in some))
         assert list(zip(*(kept[r].tolist() for r in some), strict=True)) == want
+
+
+def test_timed_runs_give_matches_wall_and_cpu_seconds(spark, tiny):
+    rn = measure.cached(role_network(catalog.load(spark, tiny), workload.pattern("triangle")))
+    want = run(rn, "flat_join").count()
+    for method in ("edge_guard", "flat_join"):
+        got = measure.timed(rn, method, repeats=2)
+        assert (got["status"], got["runs"], got["matches"]) == ("ok", 2, want)
+        assert got["min_s"] <= got["mean_s"] <= got["max_s"] and got["mean_cpu_s"] > 0

@@ -23,10 +23,19 @@ def cached(rn: RoleNetwork) -> RoleNetwork:
     return rn.replace_lists(lists)
 
 
+def cpu_seconds(sc, tag: str) -> float:
+    """CPU seconds that executors' JVM threads spent on the jobs of a tag (Python workers are not in it)."""
+    jsc = sc._jsc.sc()
+    jsc.listenerBus().waitUntilEmpty()
+    tracker, store = jsc.statusTracker(), jsc.statusStore()
+    stages = {s for j in tracker.getJobIdsForTag(tag) for s in tracker.getJobInfo(j).get().stageIds()}
+    return sum(store.lastStageAttempt(s).executorCpuTime() for s in stages) / 1e9
+
+
 def timed(rn: RoleNetwork, method: str, order=None, executor: str = "levelwise", timeout_s: float = 4 * 3600, repeats: int | None = None) -> dict:
-    """Wall seconds of counting all matches: at least 10 runs if short of two hours in all, else 3."""
+    """Wall and CPU seconds of counting all matches: at least 10 runs if short of two hours in all, else 3."""
     sc = rn.spark.sparkContext
-    times, status, matches = [], "ok", None
+    times, cpu, status, matches = [], [], "ok", None
     want = repeats
     while want is None or len(times) < want:
         tag = f"timed-{time.time_ns()}"
@@ -44,11 +53,12 @@ def timed(rn: RoleNetwork, method: str, order=None, executor: str = "levelwise",
             clock.cancel()
             sc.removeJobTag(tag)
         times.append(time.perf_counter() - begin)
+        cpu.append(cpu_seconds(sc, tag))
         if status != "ok":
             break
         if want is None:
             want = 10 if times[0] < 7200 else 3
-    return {"method": method, "executor": executor, "status": status, "matches": matches, "runs": len(times), "mean_s": sum(times) / len(times), "min_s": min(times), "max_s": max(times)}
+    return {"method": method, "executor": executor, "status": status, "matches": matches, "runs": len(times), "mean_s": sum(times) / len(times), "min_s": min(times), "max_s": max(times), "mean_cpu_s": sum(cpu) / len(cpu)}
 
 
 def compare(net: TypedNetwork, pattern: RolePattern, methods=METHODS, order=None, repeats: int = 3, timeout_s: float = 600) -> DataFrame:
