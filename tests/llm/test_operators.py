@@ -11,7 +11,7 @@ import pyarrow as pa
 import pytest
 
 from typednet.llm import chat_format, decontaminate, jaccard_join, language_model, line_dedup, packing, quality_classifier, quality_rules, sharding, warc
-from typednet.llm.common import new_folder, table
+from typednet.llm.common import SPACE_SPLIT, hash_words, new_folder, table
 
 LONG = " ".join(f"w{i % 97}x{i % 89}" for i in range(30_000))
 ODD = [(1, None), (2, ""), (3, " \t\n\x0b "), (None, "a text without an id, long enough to be judged as one. Yes."), (5, "Same words here and there."), (5, "Same words here and there."), (6, LONG), (7, "éÉ ñ ü — “q” 中文 \U0001f600 <|im_end|> \\0 it's 10% #1\nline two\nline two"), (8, "x")]
@@ -395,3 +395,36 @@ def test_line_dedup_with_clashing_columns(spark):
     assert out.columns == ["doc_id", "text", "source", "flagged", "host", "pages", "n", "n_lines", "n_dropped"]
     got = {r.doc_id: r for r in out.collect()}
     assert got[1].text == "own 1" and got[2].text == "own 2" and got[1].n_dropped == 1 and got[3].flagged == 1 and got[9].text is None and got[9].n_lines == 0
+
+
+def test_classifier_forward_pass_word_by_word():
+    """Scores against averages made one word and one n-gram at a time."""
+    m = (1 << 64) - 1
+    point = int(quality_classifier._POINT)
+    weights = np.random.default_rng(3).normal(size=1 << quality_classifier.BUCKET_BITS)
+    model = quality_classifier.SubwordClassifier(weights, -0.25)
+
+    def bucket(h):
+        return int(quality_classifier._bucket(np.array([h], np.uint64))[0])
+
+    def one(text):
+        values, last = [], None
+        for word in words(text, "[^\x20\x09-\x0d]+"):
+            raw = word.encode()
+            values.append(weights[bucket(int(hash_words(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), SPACE_SPLIT)[0][0]))])
+            for g in quality_classifier.GRAMS:
+                for i in range(len(word) - g + 1):
+                    h = g
+                    for c in word[i : i + g]:
+                        h = ((h ^ ord(c)) * point) & m
+                        h ^= h >> 29
+                    values.append(weights[bucket((h + (i == 0) + 2 * (i + g == len(word))) & m)])
+            if word == last:
+                values.append(weights[quality_classifier.REPEAT])
+            last = word
+        return 1 / (1 + math.exp(-(sum(values) / max(len(values), 1) - 0.25)))
+
+    texts = [(t or "").lower() for _, t in ODD] + ["a a a b b", "ab abc abcd abcde", "naïve \U0001f600\U0001f600\U0001f600 中文中文中文"]
+    raw = [t.encode() for t in texts]
+    got = model.score(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(r) for r in raw])]))
+    assert np.allclose(got, [one(t) for t in texts], atol=1e-9)
