@@ -67,13 +67,11 @@ def edge_guard(rn: RoleNetwork, order: list[str], guards: bool = True, levels: l
 def star_guard(rn: RoleNetwork, order: list[str], cover: str = "all", levels: list | None = None) -> DataFrame:
     """Stars of the chosen centres, never materialised: arrays of surviving centres are carried."""
     from ..plans.bounds import star_program
-    from ..operators.stars import minimal_network
+    from ..operators.stars import complete_centres, minimal_network
 
     centres = set(rn.pattern.roles) if cover == "all" else star_program(rn, method=cover).centres
-    # kept as tables: every list is read by several steps
-    rn = minimal_network(rn, centres)
-    rn = rn.replace_lists({p: checkpointed(df) for p, df in rn.lists.items()})
-    search = ArraySearch(rn, guards=True, carried=centres)
+    keep = complete_centres(rn, centres)
+    search = ArraySearch(minimal_network(rn, centres, keep), guards=True, carried=centres, first=keep.get(order[0]))
     for role in order:
         search.bind(role)
         if levels is not None:

@@ -122,9 +122,12 @@ class RoleNetwork:
         return self.lists[(a, b)] if (a, b) in self.lists else self.lists[(b, a)]
 
     def vertices(self, role: str) -> DataFrame:
-        """Vertices with an edge in every list of the role."""
-        sets = [df.select(role).distinct() for pair, df in self.lists.items() if role in pair]
-        return reduce(lambda x, y: x.join(y, role, "left_semi"), sets)
+        """Vertices with an edge in every list of the role: one aggregate that marks the lists each vertex is in."""
+        sets = [df.select(role) for pair, df in self.lists.items() if role in pair]
+        if len(sets) == 1:
+            return sets[0].distinct()
+        marked = reduce(DataFrame.union, [df.select(role, F.lit(1 << i).cast("long").alias("__in")) for i, df in enumerate(sets)])
+        return marked.groupBy(role).agg(F.bit_or("__in").alias("__in")).where(F.col("__in") == (1 << len(sets)) - 1).select(role)
 
     def adjacency(self, a: str, b: str, name: str | None = None) -> DataFrame:
         """(a, array of its b neighbours, ascending)."""

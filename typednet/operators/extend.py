@@ -39,8 +39,8 @@ def list_lengths(rn: RoleNetwork) -> dict[tuple[str, str], int]:
 class ArraySearch:
     """Prefixes with candidate arrays `c_<role>` of the touched roles among `carried`."""
 
-    def __init__(self, rn: RoleNetwork, guards: bool, carried: set[str] | None = None, lengths: dict | None = None, cap: int = HUB_CAP):
-        self.rn, self.guards, self.cap = rn, guards, cap
+    def __init__(self, rn: RoleNetwork, guards: bool, carried: set[str] | None = None, lengths: dict | None = None, cap: int = HUB_CAP, first: DataFrame | None = None):
+        self.rn, self.guards, self.cap, self.first = rn, guards, cap, first
         self.carried = set(rn.pattern.roles) if carried is None else carried
         self.lengths = lengths
         self.df: DataFrame | None = None
@@ -54,7 +54,7 @@ class ArraySearch:
     def bind(self, role: str) -> DataFrame:
         rn = self.rn
         if self.df is None:
-            df = rn.vertices(role)
+            df = rn.vertices(role) if self.first is None else self.first
         else:
             near = [r for r in rn.pattern.neighbours(role) if r in self.bound]
             inside = self.touched.pop(role, set())

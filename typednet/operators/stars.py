@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..network import RoleNetwork
+from ..network import RoleNetwork, checkpointed
 
 
 def star(rn: RoleNetwork, centre: str) -> dict[tuple[str, str], DataFrame]:
@@ -16,13 +16,15 @@ def star(rn: RoleNetwork, centre: str) -> dict[tuple[str, str], DataFrame]:
     return {p: df.join(keep, centre, "left_semi").select(*p) for p, df in rn.lists.items() if centre in p}
 
 
-def minimal_network(rn: RoleNetwork, centres: set[str]) -> RoleNetwork:
-    """Every list cut to the edges that lie in a complete star of each of its centres."""
-    lists = dict(rn.lists)
-    for c in centres:
-        if len(rn.pattern.neighbours(c)) > 1:
-            lists |= star(rn.replace_lists(lists), c)
-    return rn.replace_lists(lists)
+def complete_centres(rn: RoleNetwork, centres: set[str]) -> dict[str, DataFrame]:
+    """The vertices of each centre that have a leaf in every leaf role, as small tables that several lists share."""
+    return {c: checkpointed(rn.vertices(c)) for c in rn.pattern.roles if c in centres and len(rn.pattern.neighbours(c)) > 1}
+
+
+def minimal_network(rn: RoleNetwork, centres: set[str], keep: dict[str, DataFrame] | None = None) -> RoleNetwork:
+    """Every list cut to the edges that lie in a complete star of each of its centres, judged on the lists as given."""
+    keep = complete_centres(rn, centres) if keep is None else keep
+    return rn.replace_lists({p: reduce(lambda df, c: df.join(keep[c], c, "left_semi"), [c for c in p if c in keep], df).select(*p) for p, df in rn.lists.items()})
 
 
 def initial_candidates(rn: RoleNetwork, role: str, centres: set[str]) -> DataFrame:
