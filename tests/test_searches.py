@@ -5,6 +5,7 @@ from typednet.kernels.local import depth_first, frontier_search, to_csr
 from typednet.methods.search import brute, role_network, run, search
 from typednet.network import expand
 from typednet.operators.prune import preprune, violators
+from typednet.operators.stars import initial_candidates, minimal_network
 from typednet.plans import bounds as B
 from typednet.similarity import toy_patterns
 from typednet.sources import catalog
@@ -116,6 +117,25 @@ def test_empty_relation_gives_no_match_and_bound_zero(spark, tiny):
     assert run(rn, "star_guard").count() == 0 and B.edge_bound(rn).value == 0.0
 
 
+def test_star_lists_hold_complete_stars_only(spark, tiny):
+    p = workload.pattern("triangle")
+    net = catalog.load(spark, tiny, "retail", workload.relations_of("triangle"))
+    some = {r: net.relations[r].where("src % 3 <> 0 or dst % 2 = 0") for r in list(net.relations)[:1]}
+    rn = expand(type(net)(net.schema, net.relations | some), p)
+    lists = {pair: {tuple(r) for r in df.collect()} for pair, df in rn.lists.items()}
+    full = {c: set.intersection(*({e[pair.index(c)] for e in edges} for pair, edges in lists.items() if c in pair)) for c in p.roles}
+    assert any(e[i] not in full[c] for pair, edges in lists.items() for i, c in enumerate(pair) for e in edges)  # something to cut
+    for centres in (set(p.roles), set(p.roles[:1])):
+        cut = minimal_network(rn, centres)
+        for pair, edges in lists.items():
+            want = {e for e in edges if all(e[i] in full[c] for i, c in enumerate(pair) if c in centres)}
+            rows = [tuple(r) for r in cut.lists[pair].collect()]
+            assert len(rows) == len(want) and set(rows) == want
+    first = p.roles[0]
+    near = [{e[pair.index(first)] for e in edges if e[1 - pair.index(first)] in full[pair[1 - pair.index(first)]]} for pair, edges in lists.items() if first in pair]
+    assert {r[0] for r in initial_candidates(rn, first, set(p.roles)).collect()} == set.intersection(full[first], *near)
+
+
 def test_hub_blocks_cover_the_lists(spark, tiny):
     rn = small(spark, tiny)
     blocks = rn.adjacency_blocks("nation_1", "customer_1", 4)
