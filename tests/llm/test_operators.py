@@ -428,3 +428,20 @@ def test_classifier_forward_pass_word_by_word():
     raw = [t.encode() for t in texts]
     got = model.score(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(r) for r in raw])]))
     assert np.allclose(got, [one(t) for t in texts], atol=1e-9)
+
+
+def test_packing_holds_few_encodings_at_once(monkeypatch):
+    """Encodings are large objects: a chunk of new words made all of them at once, and a worker's peak with it."""
+    tokens = packing.WordTokens(packing.default_tokenizer())
+    seen, model = [], tokens.model
+
+    class Counting:
+        def encode_batch(self, words, **kw):
+            seen.append(len(words))
+            return model.encode_batch(words, **kw)
+
+    tokens.model = Counting()
+    text = " ".join(f"w{i}" for i in range(10_000)).encode()
+    flat, at = tokens.encode(np.frombuffer(text, np.uint8), np.array([0, len(text)]))
+    assert sum(seen) == 10_000 and max(seen) <= packing.LEARN_WORDS
+    assert flat[:-1].tolist() == [i for w in text.decode().split() for i in model.encode(w, add_special_tokens=False).ids] and at.tolist() == [0, len(flat)]

@@ -25,12 +25,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_SPLIT, by_batches, hash_spans, ragged, table, text_chunks, word_spans
+from .common import CHUNK_BYTES, SPACE_SPLIT, by_batches, hash_spans, ragged, release, table, text_chunks, word_spans
 
 CAPACITY = 4096
 END_ID = 2
 GROUP_TOKENS = 1 << 22
-ENCODE_BYTES = 1 << 21  # text bytes encoded at once
+ENCODE_BYTES = CHUNK_BYTES  # text bytes encoded at once
+LEARN_WORDS = 4096  # words whose encodings, large objects, exist at once
 CACHE_WORDS = 1_000_000  # distinct words that a worker keeps; beyond it the memory starts anew
 LINEAR = 1.0
 QUADRATIC = 1.0 / 2048  # attention's share: at 2048 tokens as dear as everything linear
@@ -91,9 +92,12 @@ class WordTokens:
         return out, row_at
 
     def _learn(self, hashes, words):
-        made = [x.ids for x in self.model.encode_batch(words, add_special_tokens=False)]
-        count = np.fromiter(map(len, made), np.int64, len(made))
-        flat = np.fromiter((i for x in made for i in x), np.uint32, int(count.sum()))
+        counts, flats = [], []
+        for lo in range(0, len(words), LEARN_WORDS):
+            made = [x.ids for x in self.model.encode_batch(words[lo : lo + LEARN_WORDS], add_special_tokens=False)]
+            counts.append(np.fromiter(map(len, made), np.int64, len(made)))
+            flats.append(np.fromiter((i for x in made for i in x), np.uint32, int(counts[-1].sum())))
+        count, flat = np.concatenate(counts), np.concatenate(flats)
         at = len(self.ids) + np.cumsum(count) - count
         keys = np.concatenate([self.keys, hashes])
         order = np.argsort(keys, kind="stable")
@@ -199,6 +203,7 @@ def pack_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str =
                 lengths.append(np.diff(at))
                 docids.append(doc_id.slice(first, len(offsets) - 1))
                 held += len(flat)
+                release(0.5)  # a group takes many chunks
                 if held >= GROUP_TOKENS:
                     out, n = rows(ids, lengths, docids, serial)
                     serial += n
