@@ -41,3 +41,10 @@ def test_an_edge_takes_few_bytes(spark):
     assert sum(map(len, held)) < 4 * n
     a, b = local._unpack(held)
     assert sorted(zip(a.tolist(), b.tolist(), strict=True)) == sorted(zip(ids.to_pylist(), far.to_pylist(), strict=True))
+
+
+@pytest.mark.parametrize("method", ("failset", "leapfrog", "edge_guard", "degeneracy"))
+def test_networks_above_the_limit_are_searched_in_cells(spark, tiny, method):
+    rn = net_of(spark, tiny, "local_supply")
+    order = workload.ORDERS["local_supply"]
+    assert rows(local.local_search(rn, method, order, max_edges=100).select(*rn.pattern.roles)) == rows(run(rn, "joined", order))
