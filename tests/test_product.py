@@ -41,7 +41,7 @@ def test_product_equals_plain_sums(spark, monkeypatch, most):
     assert few.count() < len(got) / 3
 
 
-@pytest.mark.parametrize("name", ("similarity_venue_top",))
+@pytest.mark.parametrize("name", ("similarity_topic", "similarity_venue_top"))
 def test_similarities_against_sql_without_a_shuffle_of_pairs(spark, tiny, duck, name):
     df = queries.QUERIES[name](spark, tiny)
     same_rows(df, duck, queries.SQL[name])
