@@ -83,6 +83,23 @@ def _digest(s: np.ndarray) -> tuple[int, int]:
     return int(mix64(s).sum(dtype=np.uint64).view(np.int64)), int(mix64(s ^ U64(0x5851F42D4C957F2D)).sum(dtype=np.uint64).view(np.int64))
 
 
+def _stretch(shards: int) -> tuple[np.ndarray, np.uint64]:
+    """First hash of each shard, and how many low bits of a place in a shard are left out so that 40 stay."""
+    start = np.array([-((-s << 32) // shards) << 32 for s in range(shards)], np.uint64)
+    longest = max(b - a for a, b in zip(start.tolist(), [*start.tolist()[1:], 1 << 64], strict=True))
+    return start, U64(max(0, (longest - 1).bit_length() - 40))
+
+
+def _pack_places(place: np.ndarray) -> bytes:
+    """Ascending numbers of 40 bits: how many have each top byte, then four bytes each."""
+    return np.bincount((place >> U64(32)).astype(np.int64), minlength=256).astype(np.uint32).tobytes() + place.astype(np.uint32).tobytes()
+
+
+def _unpack_places(raw) -> np.ndarray:
+    top = np.repeat(np.arange(256, dtype=np.uint64), np.frombuffer(raw, np.uint32, 256))
+    return top << U64(32) | np.frombuffer(raw, np.uint32, offset=1024)
+
+
 BLOCK_SCHEMA = "block long, shard int, tokens binary, digest binary, mixed binary, run binary, owner binary, docs binary"
 
 
@@ -93,17 +110,22 @@ def _index_blocks(docs: DataFrame, k: int, rule: Rule, shards: int) -> DataFrame
         from pyspark import TaskContext
 
         number = TaskContext.get().partitionId() << 24
+        begin, low = _stretch(shards)
         parts, meta, held = [], [], 0
 
         def pack(number):
             info = np.concatenate(meta)
             # scrambled once more: prefixes hold small hashes only, shards must not
             tok = mix64(np.concatenate(parts)) if parts else np.zeros(0, np.uint64)
+            # the top bits of a hash give its shard: shards are stretches of the sorted shingles
+            home = ((tok >> U64(32)) * U64(shards) >> U64(32)).astype(np.uint32)
+            # 40 bits of the place there: shingles that fall together only count as shared more often
+            tok = (tok - begin[home]) >> low
             doc = np.repeat(np.arange(len(parts), dtype=np.int32), [len(p) for p in parts])
             narrow = np.uint16 if len(parts) < 65536 else np.uint32
             parts.clear()
-            order = np.argsort(tok, kind="stable")
-            tok, doc = tok[order], doc[order]
+            order = np.lexsort((tok, home))
+            tok, doc, home = tok[order], doc[order], home[order]
             del order
             cols = [[] for _ in range(8)]
 
@@ -113,18 +135,16 @@ def _index_blocks(docs: DataFrame, k: int, rule: Rule, shards: int) -> DataFrame
 
             row(number, -1, b"", b"", b"", b"", b"", info.tobytes())
             if len(tok):
-                start = np.flatnonzero(np.concatenate([[True], tok[1:] != tok[:-1]]))
-                dig = info[doc, 2]
+                start = np.flatnonzero(np.concatenate([[True], (tok[1:] != tok[:-1]) | (home[1:] != home[:-1])]))
+                dig = info[doc, 2] >> 16  # 48 bits, as _six and _unsix carry them
                 lo, hi = np.minimum.reduceat(dig, start), np.maximum.reduceat(dig, start)
                 run = np.diff(np.append(start, len(tok)))
-                # the top bits of a hash give its shard: shards are stretches of the sorted shingles
-                shard_of = ((tok[start] >> U64(32)) * U64(shards) >> U64(32)).astype(np.int64)
-                cut = np.searchsorted(shard_of, np.arange(shards + 1))
+                cut = np.searchsorted(home[start], np.arange(shards + 1))
                 ends = np.append(start, len(tok))
                 for s in range(shards):
                     a, b = cut[s], cut[s + 1]
                     if a < b:
-                        row(number, s, tok[start[a:b]].tobytes(), lo[a:b].tobytes(), np.packbits(lo[a:b] != hi[a:b]).tobytes(), run[a:b].astype(narrow).tobytes(), doc[ends[a] : ends[b]].astype(narrow).tobytes(), b"")
+                        row(number, s, _pack_places(tok[start[a:b]]), _six(lo[a:b] << 16), np.packbits(lo[a:b] != hi[a:b]).tobytes(), run[a:b].astype(narrow).tobytes(), doc[ends[a] : ends[b]].astype(narrow).tobytes(), b"")
             kinds = [pa.int64(), pa.int32()] + [pa.binary()] * 6
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=[x.split()[0] for x in BLOCK_SCHEMA.split(", ")])
 
@@ -148,10 +168,10 @@ def _index_blocks(docs: DataFrame, k: int, rule: Rule, shards: int) -> DataFrame
 def _shared_flags(tbl: pa.Table) -> pa.Table:
     """For each (block, shard) row: a bit per distinct shingle, is it in two different sets?"""
     get = lambda c, r, t: np.frombuffer(tbl.column(c)[r].as_buffer(), t)
-    toks = [get("tokens", r, np.uint64) for r in range(tbl.num_rows)]
+    toks = [_unpack_places(tbl.column("tokens")[r].as_buffer()) for r in range(tbl.num_rows)]
     size = [len(t) for t in toks]
     tok = np.concatenate(toks)
-    dig = np.concatenate([get("digest", r, np.int64) for r in range(tbl.num_rows)])
+    dig = np.concatenate([_unsix(tbl.column("digest")[r].as_buffer()) for r in range(tbl.num_rows)])
     mixed = np.concatenate([np.unpackbits(get("mixed", r, np.uint8), count=n).astype(bool) for r, n in enumerate(size)])
     order = np.argsort(tok)
     s = tok[order]
