@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from typednet import ship
 from typednet.llm import decontaminate, jaccard_join, line_dedup, packing, quality_rules
-from typednet.llm.common import materialise, row_keys, table
+from typednet.llm.common import materialise, row_keys, table, without
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -48,7 +48,7 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     members = materialise(members.select("row_key", "component_id", F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row_key").alias("place")), "pipeline-near-members")
     first = members.groupBy("component_id").agg(F.min("place").alias("first"))
     gone = members.join(first, "component_id").where(F.col("row_key") != F.col("first.row_key")).select("row_key")
-    return rows.join(gone, "row_key", "left_anti").select(*COLUMNS)
+    return without(rows, gone).select(*COLUMNS)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -56,7 +56,7 @@ def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
     rows = row_keys(docs.select(*COLUMNS) if docs.columns != COLUMNS else docs)
     hits = decontaminate.decontaminate(rows, table(spark, sf_dir, "benchmark"), id_col="row_key").where("contaminated")
     gone = hits.select(F.col("doc_id").alias("row_key"))
-    return rows.join(gone, "row_key", "left_anti").select(*COLUMNS)
+    return without(rows, gone).select(*COLUMNS)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 U64 = np.uint64
 CHUNK_BYTES = 1 << 20  # text bytes that one round of array work looks at
 NAMES_BYTES = 32 << 20  # of file names, to be broadcast
+GONE_STRETCHES = 8192  # of row keys, to be broadcast as bitmaps of 4 KB
 BATCH_BYTES = 8 << 20  # bytes of an Arrow batch, unless one row is longer
 
 
@@ -94,6 +95,24 @@ def row_keys(docs: DataFrame, key: str = "row_key") -> DataFrame:
     return materialise(docs.select(*docs.columns, F.monotonically_increasing_id().alias(key)), "keyed-rows")
 
 
+def without(rows: DataFrame, gone: DataFrame, key: str = "row_key") -> DataFrame:
+    """The rows whose key (long, of row_keys) is not in `gone`, without a shuffle of the rows.
+
+    A key goes as one bit of its stretch of 32,768 keys. Up to GONE_STRETCHES stretches that hold any are
+    broadcast, 4 KB each; of more, the keys are joined with the rows.
+    """
+    place = F.expr(f"shiftright(`{key}`, 15)")
+    gone = materialise(gone.select(key), "gone-keys")
+    bits = gone.groupBy(place.alias("__stretch")).agg(F.expr(f"bitmap_construct_agg(`{key}` & 32767)").alias("__bits"))
+    bits = materialise(bits, "gone-bits")
+    if bits.count() > GONE_STRETCHES:
+        return rows.join(gone, key, "left_anti").select(*rows.columns)
+    byte = F.expr(f"cast(conv(hex(substring(__bits, cast(shiftright(`{key}` & 32767, 3) as int) + 1, 1)), 16, 10) as int)")
+    hit = F.expr(f"cast(`{key}` & 7 as int)")
+    kept = rows.join(F.broadcast(bits), place == bits["__stretch"], "left")
+    return kept.where(F.col("__bits").isNull() | (F.getbit(byte, hit) == 0)).select(*rows.columns)
+
+
 # ---- memory of Python workers ---------------------------------------------------------------
 
 _released = [0.0]
