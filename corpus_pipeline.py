@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from typednet import ship
 from typednet.llm import decontaminate, jaccard_join, line_dedup, packing, quality_rules
-from typednet.llm.common import materialise, row_keys, table, without
+from typednet.llm.common import collect_garbage, materialise, row_keys, table, without
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -39,6 +39,7 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
+    collect_garbage(spark)
     rows = row_keys(docs.select(*COLUMNS) if docs.columns != COLUMNS else docs)
     groups = jaccard_join.jaccard_groups(rows, k=5, num=80, den=100, id_col="row_key")
     # only rows of groups of several have another row's component
@@ -53,6 +54,7 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
+    collect_garbage(spark)
     rows = row_keys(docs.select(*COLUMNS) if docs.columns != COLUMNS else docs)
     hits = decontaminate.decontaminate(rows, table(spark, sf_dir, "benchmark"), id_col="row_key").where("contaminated")
     gone = hits.select(F.col("doc_id").alias("row_key"))
@@ -61,7 +63,9 @@ def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
-    return packing.pack_documents(docs)
+    collect_garbage(spark)
+    # written here, where batches of texts between the JVM and Python are bounded in bytes; the pieces are small
+    return materialise(packing.pack_documents(docs), "pipeline-packing")
 
 
 STAGES = [

@@ -1,7 +1,7 @@
 import re
 
 import corpus_pipeline
-from typednet.llm.common import materialise, table
+from typednet.llm.common import collect_garbage, materialise, table
 from typednet.llm.decontaminate import benchmark_windows
 
 from .test_operators import brute_groups
@@ -64,3 +64,20 @@ def test_rows_with_null_and_repeated_ids(spark, tiny):
     assert [x for x in got if not (x[1] or "").startswith("a0 ")] == sorted([(7, text("b")), (7, text("c")), (9, text("d")), (None, ""), (None, None)], key=repr)
     rows = [(None, dirty), (None, text("a")), (7, text("b")), (7, text("b")), (7, dirty), (8, dirty), (8, dirty)]
     assert kept(corpus_pipeline.decontamination_stage, rows) == sorted([(None, text("a")), (7, text("b")), (7, text("b"))], key=repr)
+
+
+def test_packing_runs_where_its_batches_are_bounded(spark, tiny, monkeypatch):
+    """The packing was planned by whoever wrote its result, with batches of any number of bytes."""
+    heaps = []
+    monkeypatch.setattr(corpus_pipeline, "collect_garbage", heaps.append)
+    pieces = corpus_pipeline.packing_stage(spark, table(spark, tiny, "documents"), tiny)
+    assert "MapInArrow" not in pieces._jdf.queryExecution().executedPlan().toString()
+    assert heaps == [spark]
+
+
+def test_collect_garbage_reaches_the_jvm_that_runs_tasks(spark):
+    beans = spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans
+    runs = lambda: sum(b.getCollectionCount() for b in beans())
+    before = runs()
+    collect_garbage(spark)
+    assert runs() > before

@@ -75,6 +75,16 @@ def discard(spark: SparkSession, *tables: DataFrame | None) -> None:
     jvm.System.gc()
 
 
+def collect_garbage(spark: SparkSession) -> None:
+    """Let the executors' JVMs give back the heap that a finished step no longer uses.
+
+    A heap that has grown stays so, and with it less is left for the Python workers of the next step. The
+    tasks go where Spark puts them: an executor that gets none keeps its heap.
+    """
+    tasks = spark.sparkContext.defaultParallelism
+    spark.range(0, tasks, 1, tasks).select(F.expr("java_method('java.lang.System', 'gc')").alias("done")).collect()
+
+
 def row_keys(docs: DataFrame, key: str = "row_key") -> DataFrame:
     """The rows with a key of each row's own (long), the same whenever the frame is read.
 

@@ -201,7 +201,7 @@ def pack_documents(docs: DataFrame, tokenizer: str | None = None, id_col: str =
                 flat, at = tokens.encode(data, offsets)
                 ids.append(flat)
                 lengths.append(np.diff(at))
-                docids.append(doc_id.slice(first, len(offsets) - 1))
+                docids.append(doc_id.slice(first, len(offsets) - 1).take(pa.array(np.arange(len(offsets) - 1))))  # a copy: a slice would keep the batch with its texts
                 held += len(flat)
                 release(0.5)  # a group takes many chunks
                 if held >= GROUP_TOKENS:
