@@ -7,6 +7,7 @@ from typednet import workload
 from typednet.kernels import local
 from typednet.methods.search import run
 from typednet.network import expand
+from typednet.operators.prune import _counts
 from typednet.sources import catalog
 
 
@@ -48,3 +49,23 @@ def test_networks_above_the_limit_are_searched_in_cells(spark, tiny, method):
     rn = net_of(spark, tiny, "local_supply")
     order = workload.ORDERS["local_supply"]
     assert rows(local.local_search(rn, method, order, max_edges=100).select(*rn.pattern.roles)) == rows(run(rn, "joined", order))
+
+
+def test_lists_are_cut_before_many_cells_would_share_them(spark, tiny):
+    """All edges of the first role went to every cell of the two roles that a large list off it joins."""
+    rn, roles = net_of(spark, tiny, "diamond", distinct=False), workload.pattern("diamond").roles
+    size = _counts(rn)
+    full = local._copied(size, local.shares(size, list(roles), "order_1", 4, 1000))
+    cut, small = local._reduced(rn, size, "order_1", 4, 1000, 200)
+    assert full > 2 * sum(size.values()) > 3 * local._copied(small, local.shares(small, list(roles), "order_1", 4, 1000))
+    found = [dict(zip(roles, r, strict=True)) for r in rows(run(net_of(spark, tiny, "diamond"), "joined").select(*roles))]
+    for a, b in rn.lists:
+        left = set(rows(cut.lists[(a, b)]))
+        assert {(m[a], m[b]) for m in found} <= left <= set(rows(rn.lists[(a, b)]))
+    assert rows(local.grid_search(rn, "ordered", workload.ORDERS["diamond"], held=1000).select(*roles)) == sorted(tuple(m.values()) for m in found)
+
+
+def test_without_a_cycle_left_nothing_is_cut(spark, tiny):
+    rn = net_of(spark, tiny, "triangle", distinct=False)
+    size = _counts(rn)
+    assert local._reduced(rn, size, "order_1", 4, 1000, 200) == (rn, size)
